@@ -46,7 +46,7 @@ def _spans(kind: str, order: int, pattern: str) -> str:
     """CTE rows (doc_id, start, ord, stop, kind, token, secret) of the matches: positions are sums of the pieces' lengths."""
     second = 2 if kind == "assign" else 1
     return f"""{kind}_p AS (SELECT doc_id, rn, regexp_extract_all(t, {_quoted(pattern)}, 1) AS m, regexp_extract_all(t, {_quoted(pattern)}, {second}) AS i, string_split_regex(t, {_quoted(pattern.replace("(", "(?:").replace("(?:?:", "(?:"))}) AS b FROM docs),
-{kind} AS (SELECT doc_id, rn, list_sum(list_transform(b[1:k], x -> length(x)))::BIGINT + coalesce(list_sum(list_transform(m[1:k - 1], x -> length(x)))::BIGINT, 0) AS start, {order} AS ord, m[k] AS token, i[k] AS secret, '{kind}' AS kind FROM (SELECT *, unnest(range(1, len(m) + 1)) AS k FROM {kind}_p))"""
+{kind} AS (SELECT doc_id, rn, list_sum(list_transform(b[1:k], lambda x: length(x)))::BIGINT + coalesce(list_sum(list_transform(m[1:k - 1], lambda x: length(x)))::BIGINT, 0) AS start, {order} AS ord, m[k] AS token, i[k] AS secret, '{kind}' AS kind FROM (SELECT *, unnest(range(1, len(m) + 1)) AS k FROM {kind}_p))"""
 
 
 def _secrets() -> str:
