@@ -9,6 +9,7 @@ verified: the passage must hold the question's and the answer's word n-grams.
 
 from __future__ import annotations
 
+import bisect
 import math
 from collections.abc import Iterator
 from dataclasses import dataclass
@@ -24,11 +25,11 @@ SIGNS = bytes(c if c >= 128 or chr(c).isalnum() else 32 for c in range(256))
 PASSAGE, STEP, PART = 128, 64, 64
 #: BM25's constants; least share of a part's own score; least share of n-grams of question and of answer; words of an n-gram.
 K1, B = 1.2, 0.75
-LEAST_SCORE, LEAST_OVERLAP, GRAM = 0.6, 0.8, 5
-#: Postings of a block.
-BLOCK = 64
+LEAST_SCORE, LEAST_OVERLAP, GRAM = 0.7, 0.8, 5
+#: Ranges of parts that have a bound of their own for each term; a block of a posting list is what lies in a range.
+RANGES = 64
 #: Items of one index: what a task holds has this bound; more items make more indexes, searched in turn.
-ITEMS_AN_INDEX = 50_000
+ITEMS_AN_INDEX = 5_000
 
 
 def words(text: str | bytes | None) -> list[bytes]:
@@ -52,13 +53,15 @@ def question_and_answer(text: str) -> tuple[str, str]:
 
 @dataclass
 class Index:
-    """terms: word -> term id; bounds: a term's greatest normalised score; postings: term -> (part ids,
-    scores, block maxima, last part of each block); owner: part -> item number; items: (item_id, grams of
-    question, grams of answer)."""
+    """terms: word -> term id; bounds: a term's greatest normalised score; maxima: the same for each range of
+    parts (terms x ranges); postings: term -> (part ids, scores); width: parts of a range; owner: part -> item
+    number; items: (item_id, grams of question, grams of answer)."""
 
     terms: dict[bytes, int]
     bounds: np.ndarray
-    postings: list[tuple[list[int], list[float], list[float], list[int]]]
+    maxima: np.ndarray
+    postings: list[tuple[list[int], list[float]]]
+    width: int
     owner: list[int]
     items: list[tuple]
 
@@ -82,98 +85,79 @@ def build_index(items: list[tuple]) -> Index:
             df[w] = df.get(w, 0) + 1
     n, mean = len(parts), sum(map(len, parts)) / max(1, len(parts))
     terms = {w: k for k, w in enumerate(sorted(df))}
-    lists: list[list[tuple[int, float]]] = [[] for _ in terms]
+    width = max(1, -(-n // RANGES))
+    lists: list[tuple[list[int], list[float]]] = [([], []) for _ in terms]
+    maxima = np.zeros((len(terms) + 1, -(-n // width) if n else 1), np.float32)
     for part, c in enumerate(counts):
         length = K1 * (1 - B + B * len(parts[part]) / mean)
         score = {w: math.log(1 + (n - df[w] + 0.5) / (df[w] + 0.5)) * tf * (K1 + 1) / (tf + length) for w, tf in c.items()}
         whole = sum(score.values())
         for w, s in score.items():
-            lists[terms[w]].append((part, s / whole))
-    postings = []
-    for row in lists:
-        blocks = [row[k : k + BLOCK] for k in range(0, len(row), BLOCK)]
-        postings.append(([p for p, _ in row], [s for _, s in row], [max(s for _, s in b) for b in blocks], [b[-1][0] for b in blocks]))
-    return Index(terms, np.array([max(p[2]) for p in postings] or [0.0]), postings, owner, kept)
+            lists[terms[w]][0].append(part)
+            lists[terms[w]][1].append(s / whole)
+            maxima[terms[w], part // width] = max(maxima[terms[w], part // width], s / whole)
+    return Index(terms, maxima.max(1).astype(np.float64), maxima, lists, width, owner, kept)
 
 
-def block_max_wand(index: Index, query: list[int], least: float) -> list[tuple[int, float]]:
-    """All parts whose score for the distinct terms of `query` is at least `least`, with the score.
+SLACK = 1e-5  # for sums of 32-bit bounds
 
-    Cursors are kept in order of their current part. The pivot is the first at which the terms' bounds
-    reach the threshold; block maxima at the pivot then decide whether to score it or to skip past blocks.
+
+def block_max_wand(index: Index, query: list[int], ranges: list[int], least: float) -> list[tuple[int, float]]:
+    """All parts in the given ranges whose score for the distinct terms of `query` is at least `least`, with the score.
+
+    In a range, cursors stand in order of their current part; the pivot is the first at which the range's
+    maxima of the terms add up to the threshold, so all parts before the pivot's are passed over.
     """
     found = []
-    cursors = [[index.postings[t][0][0], 0, t] for t in query]  # part, place, term
-    postings, bounds, end = index.postings, index.bounds, len(index.owner)
-
-    def forward(cursor: list, to: int) -> None:
-        parts, _, _, lasts = postings[cursor[2]]
-        block = cursor[1] // BLOCK
-        while block < len(lasts) and lasts[block] < to:
-            block += 1
-        at = max(cursor[1], block * BLOCK)
-        while at < len(parts) and parts[at] < to:
-            at += 1
-        cursor[0], cursor[1] = (parts[at] if at < len(parts) else end), at
-
-    slack = least - 1e-9
-    while True:
-        cursors.sort()
-        bound, pivot = 0.0, -1
-        for k, (part, _, term) in enumerate(cursors):
-            if part >= end:
-                break
-            bound += bounds[term]
-            if bound >= slack:
-                pivot = k
+    for block in ranges:
+        stop = (block + 1) * index.width
+        cursors = []
+        for term in query:
+            parts, scores = index.postings[term]
+            at = bisect.bisect_left(parts, block * index.width)
+            if at < len(parts) and parts[at] < stop:
+                cursors.append([parts[at], at, term, float(index.maxima[term, block])])
+        while cursors:
+            cursors.sort()
+            bound, pivot = 0.0, None
+            for cursor in cursors:
+                bound += cursor[3]
+                if bound >= least - SLACK:
+                    pivot = cursor[0]
+                    break
+            if pivot is None:
                 break
-        if pivot < 0:
-            return found
-        target = cursors[pivot][0]
-        last = pivot
-        while last + 1 < len(cursors) and cursors[last + 1][0] == target:
-            last += 1
-        peak, until = 0.0, end
-        for cursor in cursors[: last + 1]:
-            _, _, maxima, lasts = postings[cursor[2]]
-            block = cursor[1] // BLOCK
-            while block < len(lasts) and lasts[block] < target:
-                block += 1
-            if block < len(lasts):
-                peak += maxima[block]
-                until = min(until, lasts[block])
-        if peak >= slack:
-            if cursors[0][0] == target:
-                score = 0.0
-                for cursor in cursors[: last + 1]:
-                    score += postings[cursor[2]][1][cursor[1]]
-                    forward(cursor, target + 1)
-                if score >= slack:
-                    found.append((target, score))
-            else:
-                for cursor in cursors[:pivot]:
-                    if cursor[0] < target:
-                        forward(cursor, target)
-        else:
-            beyond = min(until + 1, cursors[last + 1][0] if last + 1 < len(cursors) else end)
-            for cursor in cursors[: last + 1]:
-                forward(cursor, max(beyond, target + 1) if beyond <= target else beyond)
-
-
-def passages(index: Index, row: list[bytes], least: float) -> list[tuple[int, list[int]]]:
-    """(first word, distinct known terms) of the windows whose terms' bounds can reach `least`."""
-    ids = np.fromiter(map(index.terms.get, row, [-1] * len(row)), np.int64, len(row))
-    known = ids >= 0
-    weight = np.where(known, index.bounds[np.where(known, ids, 0)], 0.0)
-    sums = np.concatenate([[0.0], np.cumsum(weight)])
+            if cursors[0][0] == pivot:
+                score = sum(index.postings[c[2]][1][c[1]] for c in cursors if c[0] == pivot)
+                if score >= least - SLACK:
+                    found.append((pivot, score))
+                pivot += 1
+            moved = []
+            for cursor in cursors:
+                parts = index.postings[cursor[2]][0]
+                at = cursor[1]
+                while at < len(parts) and parts[at] < pivot:
+                    at += 1
+                if at < len(parts) and parts[at] < stop:
+                    moved.append([parts[at], at, *cursor[2:]])
+            cursors = moved
+    return found
+
+
+def passages(index: Index, row: list[bytes], least: float) -> list[tuple[int, list[int], list[int]]]:
+    """(first word, distinct known terms, ranges of parts) of the windows that can reach `least`, by the terms' bounds."""
+    none = len(index.terms)
+    ids = np.fromiter(map(index.terms.get, row, [none] * len(row)), np.int64, len(row))
+    sums = np.concatenate([[0.0], np.cumsum(index.bounds[ids])])
     starts = np.arange(0, max(1, len(row) - PASSAGE + STEP), STEP)
     stops = np.minimum(starts + PASSAGE, len(row))
     out = []
-    for k in np.flatnonzero(sums[stops] - sums[starts] >= least - 1e-6):
+    for k in np.flatnonzero(sums[stops] - sums[starts] >= least - SLACK).tolist():
         distinct = np.unique(ids[starts[k] : stops[k]])
-        distinct = distinct[distinct >= 0]
-        if index.bounds[distinct].sum() >= least - 1e-6:
-            out.append((int(starts[k]), distinct.tolist()))
+        distinct = distinct[: np.searchsorted(distinct, none)]
+        ranges = np.flatnonzero(index.maxima[distinct].sum(0) >= least - SLACK)
+        if len(ranges):
+            out.append((int(starts[k]), distinct.tolist(), ranges.tolist()))
     return out
 
 
@@ -183,8 +167,8 @@ def leaks(index: Index, text: bytes) -> list[tuple]:
     if not row:
         return []
     best: dict[int, tuple] = {}
-    for start, terms in passages(index, row, LEAST_SCORE):
-        for part, score in block_max_wand(index, terms, LEAST_SCORE):
+    for start, terms, ranges in passages(index, row, LEAST_SCORE):
+        for part, score in block_max_wand(index, terms, ranges, LEAST_SCORE):
             number = index.owner[part]
             item_id, question, answer = index.items[number]
             # an item that starts or ends outside the passage is looked for around it

@@ -16,6 +16,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
 from .workspace import written
 
@@ -132,13 +133,84 @@ def near_duplicates(docs: DataFrame, words: int = 3, distance: int = 2, blocks:
     return signed.join(labelled, "fp").select("doc_id", "uid", "fp", "component_id")
 
 
-def deduplicate(docs: DataFrame, words: int = 5, distance: int = 3, blocks: int = 6) -> DataFrame:
-    """The rows of `docs` that stay, one for each component: that with the least doc_id (then least uid)."""
+#: For similarity 0.8: bits of a wide fingerprint, those of them that may differ, sampled blocks of a fingerprint.
+WIDE, WIDE_DISTANCE, SAMPLES = 128, 26, 48
+#: A block with more members is dealt to several tasks at random, anew for each sample.
+LARGE_BLOCK = 8192
+
+
+def wide_fingerprint(text: bytes, words: int = 5) -> bytes:
+    """128-bit SimHash of word shingles, as fingerprint()."""
+    from xxhash import xxh3_128_digest
+
+    parts = text.translate(LOWER).split()
+    if not parts:
+        return bytes(WIDE // 8)
+    joined = b" ".join(parts)
+    lengths = np.fromiter(map(len, parts), np.int64, len(parts))
+    ends = np.cumsum(lengths + 1) - 1
+    n = max(1, len(parts) - words + 1)
+    spans = zip((ends - lengths)[:n].tolist(), ends[min(words, len(parts)) - 1 :].tolist())
+    hashes = np.frombuffer(b"".join([xxh3_128_digest(joined[a:b]) for a, b in spans]), np.uint8).reshape(-1, WIDE // 8)
+    counts = np.zeros(WIDE, np.int64)
+    for at in range(0, n, 1 << 15):
+        counts += np.unpackbits(hashes[at : at + (1 << 15)], axis=1).sum(0, dtype=np.int64)
+    return np.packbits(counts * 2 > n).tobytes()
+
+
+def wide_fingerprints(docs: DataFrame, words: int = 5) -> DataFrame:
+    """doc_id, uid, hi, lo (signed 64-bit halves) for each row of `docs`."""
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            found = np.frombuffer(b"".join([wide_fingerprint(t.as_py() or b"", words) for t in batch.column("text")]), "<i8").reshape(-1, 2)
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("uid"), pa.array(found[:, 0].copy()), pa.array(found[:, 1].copy())], ["doc_id", "uid", "hi", "lo"])
+
+    read = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.monotonically_increasing_id().alias("uid"), F.col("text").cast("string").cast("binary").alias("text"))
+    return read.mapInArrow(run, "doc_id long, uid long, hi long, lo long")
+
+
+def sampled_links(prints: DataFrame, distance: int = WIDE_DISTANCE, samples: int = SAMPLES) -> DataFrame:
+    """a, b: links between nodes of `prints` (node, hi, lo; distinct fingerprints) at up to `distance` of 128 bits.
+
+    At so many bits a pair need not share a whole block of a fixed cut, so blocks are random samples of
+    bits, as many bits as give about one unrelated fingerprint a block. In a block, sorted by
+    fingerprint, each member is held against the three before it: the work is linear in the
+    rows, and a group of thousands is joined by chains, without all its pairs.
+    """
+    count = prints.count()
+    width = min(40, max(12, count.bit_length()))
+    rng = np.random.default_rng(SEED)
+    keys = []
+    for k in range(samples):
+        mask = sum(1 << int(b) for b in rng.choice(WIDE, width, replace=False))
+        keys.append(F.xxhash64(F.lit(k), F.col("hi").bitwiseAND(F.lit(_signed(mask >> 64))), F.col("lo").bitwiseAND(F.lit(_signed(mask & (1 << 64) - 1)))))
+    keyed = prints.select("node", "hi", "lo", F.explode(F.array(*keys)).alias("key"))
+    large = written(keyed.groupBy("key").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") > LARGE_BLOCK), "large")
+    if many := large.count():
+        large = F.broadcast(large) if many <= 100_000 else large
+        salt = F.pmod(F.xxhash64("node", "key"), F.ceil(F.coalesce("n", F.lit(1)) / LARGE_BLOCK))
+        keyed = keyed.join(large, "key", "left").select("node", "hi", "lo", "key", salt.alias("salt"))
+    else:
+        keyed = keyed.withColumn("salt", F.lit(0).cast("long"))
+    order = Window.partitionBy("key", "salt").orderBy("hi", "lo", "node")
+    found = keyed.select("node", "hi", "lo", *(F.lag(F.struct("node", "hi", "lo"), k).over(order).alias(f"p{k}") for k in (1, 2, 3)))
+    near = lambda p: F.bit_count(F.col("hi").bitwiseXOR(p["hi"])) + F.bit_count(F.col("lo").bitwiseXOR(p["lo"])) <= distance
+    links = found.select("node", F.filter(F.array("p1", "p2", "p3"), lambda p: p.isNotNull() & near(p)).alias("met")).where(F.size("met") > 0)
+    return links.select("node", F.explode("met.node").alias("other")).select(F.least("node", "other").alias("a"), F.greatest("node", "other").alias("b")).distinct()
+
+
+def deduplicate(docs: DataFrame, words: int = 5, distance: int = WIDE_DISTANCE, samples: int = SAMPLES) -> DataFrame:
+    """The rows of `docs` that stay, with all their columns: one for each group of near copies.
+
+    Texts are near copies when the SimHash of their five-word shingles shows a cosine similarity
+    of 0.8 or more (26 of 128 bits); groups are what links join. The row with the least doc_id
+    stays (null ids last), then the one read first. Empty texts are one group.
+    """
     read = docs.withColumn("_uid", F.monotonically_increasing_id())
-    rows = written(near_duplicates(docs, words, distance, blocks), "members")
-    order = F.struct(F.col("doc_id").isNull(), "doc_id", "uid")
-    single = rows.groupBy("component_id").agg(F.count(F.lit(1)).alias("n"), F.min("uid").alias("only"))
-    alone = single.where("n = 1 and component_id is not null").select(F.col("only").alias("_uid"))
-    many = rows.join(single.where("n > 1 or component_id is null").select(F.col("component_id").alias("c")), F.col("component_id").eqNullSafe(F.col("c")))
-    keep = many.groupBy("component_id").agg(F.min(order).alias("first")).select(F.col("first.uid").alias("_uid"))
-    return read.join(alone.unionByName(keep), "_uid", "left_semi").drop("_uid")
+    signed = written(wide_fingerprints(docs, words), "wide")
+    rank = F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "uid")
+    # one row for each fingerprint stands for its texts
+    nodes = written(signed.groupBy("hi", "lo").agg(F.min(rank).alias("first")).select("hi", "lo", "first", F.col("first.uid").alias("node")), "nodes")
+    roots = components(sampled_links(nodes.select("node", "hi", "lo"), distance, samples))
+    grouped = nodes.select("node", "first").join(roots, "node", "left").groupBy(F.coalesce("root", "node").alias("root")).agg(F.min("first").alias("first"))
+    return read.join(grouped.select(F.col("first.uid").alias("_uid")), "_uid", "left_semi").drop("_uid")

@@ -21,11 +21,13 @@ from .workspace import written
 FOLD = bytes(c + 32 if 65 <= c <= 90 else c if c >= 128 or chr(c).isalnum() else 32 for c in range(256))
 #: Bound of the labelled sample that the model is fitted on.
 MOST_ROWS = 12_000
-#: Features: documents that must have one, the least log-odds of a grade above 0, and how many there are at most.
-LEAST_DOCUMENTS, LEAST_LOG_ODDS, MOST_FEATURES = 3, 2.0, 20_000
+#: Features: toxic documents that must have one (at least 3, and this share), least log-odds of toxic, and how many there are at most.
+LEAST_SHARE, LEAST_LOG_ODDS, MOST_FEATURES = 0.015, 4.0, 20_000
 BEGINNING = 5
 #: Expected severity from which a document is toxic.
-TOXIC_FROM = 0.5
+TOXIC_FROM = 0.07
+#: Distinct kept features that make a toxic document of the sample severe.
+SEVERE = 5
 
 
 def words_of(text: bytes) -> set[bytes]:
@@ -39,11 +41,8 @@ def features_of(text: bytes) -> set[bytes]:
 
 
 def labelled(docs: DataFrame, labels: DataFrame, most: int = MOST_ROWS) -> DataFrame:
-    """doc_id, text, grade of the fitting sample: the `most` labelled rows with the least hash of doc_id.
-
-    grade: 0 not toxic, 1 toxic, 2 toxic in a document of low quality.
-    """
-    grade = F.when(F.col("toxic") == 1, F.when(F.col("quality") == 0, 2).otherwise(1)).otherwise(0)
+    """doc_id, text, grade (0 or 1: toxic) of the fitting sample: the `most` labelled rows with the least hash of doc_id."""
+    grade = F.when(F.col("toxic") > 0, 1).otherwise(0)
     told = labels.where("doc_id is not null and toxic is not null").groupBy(F.col("doc_id").cast("long").alias("doc_id")).agg(F.max(grade).alias("grade"))
     sample = told.orderBy(F.xxhash64("doc_id"), "doc_id").limit(most)
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").cast("binary").alias("text")).join(F.broadcast(sample), "doc_id")
@@ -59,7 +58,7 @@ class Model:
         """Expected grade."""
         get, found = self.weights.get, words_of(text)
         begins = {w[:BEGINNING] for w in found if len(w) > BEGINNING}
-        score = sum(filter(None, map(get, found))) + sum(filter(None, (get(b + b"*") for b in begins)))
+        score = sum(filter(None, map(get, found))) + sum(filter(None, [get(b + b"*") for b in begins]))
         return sum(1 / (1 + math.exp(min(60.0, max(-60.0, t - score)))) for t in self.thresholds)
 
     def grade(self, severity: float) -> int:
@@ -75,12 +74,16 @@ def select_features(rows: list[tuple[set, int]]) -> list[bytes]:
         for f in found:
             counts.setdefault(f, [0, 0])[grade > 0] += 1
     odds = lambda c: math.log((c[1] + 0.2) / (totals[1] + 1)) - math.log((c[0] + 0.2) / (totals[0] + 1))
-    clear = [(odds(c) * math.sqrt(c[1]), f) for f, c in counts.items() if c[1] >= LEAST_DOCUMENTS and odds(c) >= LEAST_LOG_ODDS]
+    least = max(3, LEAST_SHARE * totals[1])
+    clear = [(odds(c) * math.sqrt(c[1]), f) for f, c in counts.items() if c[1] >= least and odds(c) >= LEAST_LOG_ODDS]
     return [f for _, f in sorted(clear, reverse=True)[:MOST_FEATURES]]
 
 
 def fit(rows: list[tuple[set, int]], grades: int = 3, rounds: int = 300, ridge: float = 1e-4, rate: float = 0.3) -> Model:
-    """Maximum likelihood with a small ridge, by Adam over all rows. rows: (features, grade)."""
+    """Maximum likelihood with a small ridge, by Adam over all rows. rows: (features, grade).
+
+    Labels tell toxic from clean only; a toxic row with SEVERE or more kept features is taken as grade 2.
+    """
     kept = select_features(rows)
     if not kept:
         return Model({}, [50.0 + k for k in range(grades - 1)])
@@ -88,7 +91,7 @@ def fit(rows: list[tuple[set, int]], grades: int = 3, rounds: int = 300, ridge:
     cols = [[index[f] for f in found if f in index] for found, _ in rows]
     row_of = np.repeat(np.arange(len(rows)), [len(c) for c in cols])
     col_of = np.array([k for c in cols for k in c], np.int64)
-    y = np.array([g for _, g in rows])
+    y = np.array([min(grades - 1, 2 if g and len(c) >= SEVERE else g) for (_, g), c in zip(rows, cols)])
     share = np.where(y > 0, 0.5 / max(1, (y > 0).sum()), 0.5 / max(1, (y == 0).sum()))  # toxic and clean weigh the same
     params = np.concatenate([np.zeros(len(kept)), [1.0], np.zeros(grades - 2)])  # weights, first threshold, logs of the steps
     mean, square = np.zeros_like(params), np.zeros_like(params)
