@@ -20,7 +20,7 @@ from .workspace import written
 #: ASCII signs become spaces and A-Z lower case; other bytes stay.
 FOLD = bytes(c + 32 if 65 <= c <= 90 else c if c >= 128 or chr(c).isalnum() else 32 for c in range(256))
 #: Bound of the labelled sample that the model is fitted on.
-MOST_ROWS = 12_000
+MOST_ROWS = 8_000
 #: Features: toxic documents that must have one (at least 3, and this share), least log-odds of toxic, and how many there are at most.
 LEAST_SHARE, LEAST_LOG_ODDS, MOST_FEATURES = 0.015, 4.0, 20_000
 BEGINNING = 5
