@@ -8,6 +8,7 @@ a text and their five-letter beginnings, kept where labels tell them apart clear
 from __future__ import annotations
 
 import math
+from collections import Counter
 from collections.abc import Iterator
 
 import numpy as np
@@ -125,11 +126,21 @@ def train(docs: DataFrame, labels: DataFrame, most: int = MOST_ROWS) -> Model:
             yield pa.RecordBatch.from_arrays([pa.array(found, pa.binary()), batch.column("grade")], ["features", "grade"])
 
     sample = written(labelled(docs, labels, most).mapInArrow(run, "features binary, grade int"), "features")
-    toxic = set().union(*(bytes(r.features).split() for r in sample.where("grade > 0").toLocalIterator()))
-    if not toxic:
-        return Model({}, [50.0, 51.0])
+    counts: Counter[bytes] = Counter()
+    toxic = 0
+    for r in sample.where("grade > 0").select("features").toLocalIterator():
+        toxic += 1
+        counts.update(set(bytes(r.features).split()))
+    least = max(3, LEAST_SHARE * toxic)
+    maybe = frozenset(f for f, n in counts.items() if n >= least)  # all that select_features() can keep
+    del counts
+
+    def reduced(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            held = [b" ".join(maybe.intersection(f.split())) for f in batch.column("features").to_pylist()]
+            yield pa.RecordBatch.from_arrays([pa.array(held, pa.binary()), batch.column("grade")], ["features", "grade"])
 
-    rows = [({f for f in bytes(r.features).split() if f in toxic}, r.grade) for r in sample.toLocalIterator()]
+    rows = [(frozenset(bytes(r.features).split()), r.grade) for r in sample.mapInArrow(reduced, "features binary, grade int").toLocalIterator()]
     return fit(rows)
 
 
