@@ -175,7 +175,8 @@ def sampled_links(prints: DataFrame, distance: int = WIDE_DISTANCE, samples: int
     At so many bits a pair need not share a whole block of a fixed cut, so blocks are random samples of
     bits, as many bits as give about one unrelated fingerprint a block. In a block, sorted by
     fingerprint, each member is held against the three before it: the work is linear in the
-    rows, and a group of thousands is joined by chains, without all its pairs.
+    rows, and a group of thousands is joined by chains, without all its pairs. Of those links,
+    the ones that others of the block imply are not returned; components stay the same.
     """
     count = prints.count()
     width = min(40, max(12, count.bit_length()))
@@ -194,8 +195,14 @@ def sampled_links(prints: DataFrame, distance: int = WIDE_DISTANCE, samples: int
         keyed = keyed.withColumn("salt", F.lit(0).cast("long"))
     order = Window.partitionBy("key", "salt").orderBy("hi", "lo", "node")
     found = keyed.select("node", "hi", "lo", *(F.lag(F.struct("node", "hi", "lo"), k).over(order).alias(f"p{k}") for k in (1, 2, 3)))
-    near = lambda p: F.bit_count(F.col("hi").bitwiseXOR(p["hi"])) + F.bit_count(F.col("lo").bitwiseXOR(p["lo"])) <= distance
-    links = found.select("node", F.filter(F.array("p1", "p2", "p3"), lambda p: p.isNotNull() & near(p)).alias("met")).where(F.size("met") > 0)
+    near = lambda p, q: F.bit_count(p["hi"].bitwiseXOR(q["hi"])) + F.bit_count(p["lo"].bitwiseXOR(q["lo"])) <= distance
+    own, p1, p2, p3 = F.struct("node", "hi", "lo"), F.col("p1"), F.col("p2"), F.col("p3")
+    # a link is left out where a nearer one and that member's own link to the same row imply it
+    n1, n2, n3 = (F.coalesce(near(own, p), F.lit(False)) for p in (p1, p2, p3))
+    by_p1 = lambda p: n1 & F.coalesce(near(p1, p), F.lit(False))
+    kept = [n1, n2 & ~by_p1(p2), n3 & ~by_p1(p3) & ~(n2 & F.coalesce(near(p2, p3), F.lit(False)))]
+    met = F.filter(F.array(*(F.when(k, p) for k, p in zip(kept, (p1, p2, p3)))), lambda p: p.isNotNull())
+    links = found.select("node", met.alias("met")).where(F.size("met") > 0)
     return links.select("node", F.explode("met.node").alias("other")).select(F.least("node", "other").alias("a"), F.greatest("node", "other").alias("b")).distinct()
 
 

@@ -106,6 +106,45 @@ def test_exact(docs, empty):
     assert "a" in counters
 
 
+def test_sampled_links_join_what_all_links_join(spark):
+    """Components against a plain version that keeps every link of every block."""
+    distance, samples = 26, 12
+    rng = np.random.default_rng(5)
+    values = []
+    for flips in (2, 6, 10, 14, 18):
+        base = rng.integers(0, 2, 128)
+        for _ in range(24):
+            bits = base.copy()
+            bits[rng.choice(128, flips, replace=False)] ^= 1
+            values.append(int("".join(map(str, bits)), 2))
+    values = sorted(set(values))
+    halves = [(k, simhash._signed(v >> 64), simhash._signed(v & (1 << 64) - 1)) for k, v in enumerate(values)]
+    got = simhash.sampled_links(spark.createDataFrame(halves, "node long, hi long, lo long"), distance, samples)
+    assert all((values[r.a] ^ values[r.b]).bit_count() <= distance for r in got.collect())
+    width = min(40, max(12, len(values).bit_length()))
+    masks = np.random.default_rng(simhash.SEED)
+    root = list(range(len(values)))
+
+    def find(k):
+        while root[k] != k:
+            k = root[k]
+        return k
+
+    every = set()
+    for _ in range(samples):
+        mask = sum(1 << int(b) for b in masks.choice(128, width, replace=False))
+        blocks = {}
+        for k, hi, lo in sorted(halves, key=lambda h: (h[1], h[2], h[0])):
+            for other in blocks.setdefault(values[k] & mask, [])[-3:]:
+                if (values[k] ^ values[other]).bit_count() <= distance:
+                    every.add((min(k, other), max(k, other)))
+                    root[max(find(k), find(other))] = min(find(k), find(other))
+            blocks[values[k] & mask].append(k)
+    linked = {k for pair in every for k in pair}
+    assert {(r.node, r.root) for r in simhash.components(got).collect()} == {(k, find(k)) for k in linked}
+    assert 0 < got.count() < len(every)
+
+
 def test_simhash(spark, docs, empty):
     got = {r.doc_id: r for r in simhash.near_duplicates(docs).collect()}
     assert got[1].component_id == 1 == got[2].component_id == got[9].component_id and got[3].component_id == 3 == got[4].component_id
