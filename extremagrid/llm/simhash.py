@@ -135,6 +135,8 @@ def near_duplicates(docs: DataFrame, words: int = 3, distance: int = 2, blocks:
 
 #: For similarity 0.8: bits of a wide fingerprint, those of them that may differ, sampled blocks of a fingerprint.
 WIDE, WIDE_DISTANCE, SAMPLES = 128, 26, 48
+#: Samples whose links are joined into groups first; later ones only link different groups.
+FIRST_SAMPLES = 6
 #: A block with more members is dealt to several tasks at random, anew for each sample.
 LARGE_BLOCK = 8192
 
@@ -169,41 +171,59 @@ def wide_fingerprints(docs: DataFrame, words: int = 5) -> DataFrame:
     return read.mapInArrow(run, "doc_id long, uid long, hi long, lo long")
 
 
-def sampled_links(prints: DataFrame, distance: int = WIDE_DISTANCE, samples: int = SAMPLES) -> DataFrame:
-    """a, b: links between nodes of `prints` (node, hi, lo; distinct fingerprints) at up to `distance` of 128 bits.
+def block_width(count: int) -> int:
+    """Sampled bits of a block: as many as give about one unrelated fingerprint a block."""
+    return min(40, max(12, count.bit_length()))
+
+
+def sampled_links(prints: DataFrame, samples: range, width: int, distance: int = WIDE_DISTANCE) -> DataFrame:
+    """a, b: links between groups of `prints` (node, hi, lo, root; distinct fingerprints) at up to `distance` of 128 bits.
 
     At so many bits a pair need not share a whole block of a fixed cut, so blocks are random samples of
-    bits, as many bits as give about one unrelated fingerprint a block. In a block, sorted by
-    fingerprint, each member is held against the three before it: the work is linear in the
-    rows, and a group of thousands is joined by chains, without all its pairs. Of those links,
-    the ones that others of the block imply are not returned; components stay the same.
+    `width` bits, one for each number in `samples`. In a block, sorted by fingerprint, each member is
+    held against the three before it: the work is linear in the rows, and a group of thousands is
+    joined by chains, without all its pairs. A link counts between the members' roots; rows of
+    one root are joined already, so their links are not returned. Nor are links that others
+    of the block imply. Components stay the same.
     """
-    count = prints.count()
-    width = min(40, max(12, count.bit_length()))
-    rng = np.random.default_rng(SEED)
     keys = []
-    for k in range(samples):
-        mask = sum(1 << int(b) for b in rng.choice(WIDE, width, replace=False))
+    for k in samples:
+        mask = sum(1 << int(b) for b in np.random.default_rng([SEED, k]).choice(WIDE, width, replace=False))
         keys.append(F.xxhash64(F.lit(k), F.col("hi").bitwiseAND(F.lit(_signed(mask >> 64))), F.col("lo").bitwiseAND(F.lit(_signed(mask & (1 << 64) - 1)))))
-    keyed = prints.select("node", "hi", "lo", F.explode(F.array(*keys)).alias("key"))
+    keyed = prints.select("node", "hi", "lo", "root", F.explode(F.array(*keys)).alias("key"))
     large = written(keyed.groupBy("key").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") > LARGE_BLOCK), "large")
     if many := large.count():
         large = F.broadcast(large) if many <= 100_000 else large
         salt = F.pmod(F.xxhash64("node", "key"), F.ceil(F.coalesce("n", F.lit(1)) / LARGE_BLOCK))
-        keyed = keyed.join(large, "key", "left").select("node", "hi", "lo", "key", salt.alias("salt"))
+        keyed = keyed.join(large, "key", "left").select("node", "hi", "lo", "root", "key", salt.alias("salt"))
     else:
         keyed = keyed.withColumn("salt", F.lit(0).cast("long"))
     order = Window.partitionBy("key", "salt").orderBy("hi", "lo", "node")
-    found = keyed.select("node", "hi", "lo", *(F.lag(F.struct("node", "hi", "lo"), k).over(order).alias(f"p{k}") for k in (1, 2, 3)))
-    near = lambda p, q: F.bit_count(p["hi"].bitwiseXOR(q["hi"])) + F.bit_count(p["lo"].bitwiseXOR(q["lo"])) <= distance
-    own, p1, p2, p3 = F.struct("node", "hi", "lo"), F.col("p1"), F.col("p2"), F.col("p3")
+    found = keyed.select("hi", "lo", "root", *(F.lag(F.struct("hi", "lo", "root"), k).over(order).alias(f"p{k}") for k in (1, 2, 3)))
+    # rows of one root count as near at any distance
+    near = lambda p, q: F.coalesce((p["root"] == q["root"]) | (F.bit_count(p["hi"].bitwiseXOR(q["hi"])) + F.bit_count(p["lo"].bitwiseXOR(q["lo"])) <= distance), F.lit(False))
+    own, p1, p2, p3 = F.struct("hi", "lo", "root"), F.col("p1"), F.col("p2"), F.col("p3")
     # a link is left out where a nearer one and that member's own link to the same row imply it
-    n1, n2, n3 = (F.coalesce(near(own, p), F.lit(False)) for p in (p1, p2, p3))
-    by_p1 = lambda p: n1 & F.coalesce(near(p1, p), F.lit(False))
-    kept = [n1, n2 & ~by_p1(p2), n3 & ~by_p1(p3) & ~(n2 & F.coalesce(near(p2, p3), F.lit(False)))]
-    met = F.filter(F.array(*(F.when(k, p) for k, p in zip(kept, (p1, p2, p3)))), lambda p: p.isNotNull())
-    links = found.select("node", met.alias("met")).where(F.size("met") > 0)
-    return links.select("node", F.explode("met.node").alias("other")).select(F.least("node", "other").alias("a"), F.greatest("node", "other").alias("b")).distinct()
+    n1, n2, n3 = (near(own, p) for p in (p1, p2, p3))
+    kept = [n1, n2 & ~(n1 & near(p1, p2)), n3 & ~(n1 & near(p1, p3)) & ~(n2 & near(p2, p3))]
+    met = F.filter(F.array(*(F.when(k & (p["root"] != F.col("root")), p["root"]) for k, p in zip(kept, (p1, p2, p3)))), lambda p: p.isNotNull())
+    links = found.select("root", met.alias("met")).where(F.size("met") > 0)
+    return links.select("root", F.explode("met").alias("other")).select(F.least("root", "other").alias("a"), F.greatest("root", "other").alias("b")).distinct()
+
+
+def sampled_components(prints: DataFrame, distance: int = WIDE_DISTANCE, samples: int = SAMPLES, first: int = FIRST_SAMPLES) -> DataFrame:
+    """node, root for every row of `prints` (node, hi, lo): the components of all samples' links.
+
+    The first samples' groups are contracted, so the others' links, most of which lie within
+    such groups, need not be gathered; a dense group costs a few links a member.
+    """
+    width = block_width(prints.count())
+    state = prints.withColumn("root", F.col("node"))
+    for part in (range(min(first, samples)), range(min(first, samples), samples)):
+        if len(part):
+            roots = components(sampled_links(state, part, width, distance)).select(F.col("node").alias("root"), F.col("root").alias("next"))
+            state = written(state.join(roots, "root", "left").select("node", "hi", "lo", F.coalesce("next", "root").alias("root")), "roots")
+    return state.select("node", "root")
 
 
 def deduplicate(docs: DataFrame, words: int = 5, distance: int = WIDE_DISTANCE, samples: int = SAMPLES) -> DataFrame:
@@ -218,6 +238,6 @@ def deduplicate(docs: DataFrame, words: int = 5, distance: int = WIDE_DISTANCE,
     rank = F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "uid")
     # one row for each fingerprint stands for its texts
     nodes = written(signed.groupBy("hi", "lo").agg(F.min(rank).alias("first")).select("hi", "lo", "first", F.col("first.uid").alias("node")), "nodes")
-    roots = components(sampled_links(nodes.select("node", "hi", "lo"), distance, samples))
-    grouped = nodes.select("node", "first").join(roots, "node", "left").groupBy(F.coalesce("root", "node").alias("root")).agg(F.min("first").alias("first"))
+    roots = sampled_components(nodes.select("node", "hi", "lo"), distance, samples)
+    grouped = nodes.select("node", "first").join(roots, "node").groupBy("root").agg(F.min("first").alias("first"))
     return read.join(grouped.select(F.col("first.uid").alias("_uid")), "_uid", "left_semi").drop("_uid")

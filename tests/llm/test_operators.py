@@ -106,7 +106,7 @@ def test_exact(docs, empty):
     assert "a" in counters
 
 
-def test_sampled_links_join_what_all_links_join(spark):
+def test_sampled_components_join_what_all_links_join(spark):
     """Components against a plain version that keeps every link of every block."""
     distance, samples = 26, 12
     rng = np.random.default_rng(5)
@@ -119,10 +119,10 @@ def test_sampled_links_join_what_all_links_join(spark):
             values.append(int("".join(map(str, bits)), 2))
     values = sorted(set(values))
     halves = [(k, simhash._signed(v >> 64), simhash._signed(v & (1 << 64) - 1)) for k, v in enumerate(values)]
-    got = simhash.sampled_links(spark.createDataFrame(halves, "node long, hi long, lo long"), distance, samples)
+    prints = spark.createDataFrame(halves, "node long, hi long, lo long")
+    width = simhash.block_width(len(values))
+    got = simhash.sampled_links(prints.withColumn("root", prints["node"]), range(samples), width)
     assert all((values[r.a] ^ values[r.b]).bit_count() <= distance for r in got.collect())
-    width = min(40, max(12, len(values).bit_length()))
-    masks = np.random.default_rng(simhash.SEED)
     root = list(range(len(values)))
 
     def find(k):
@@ -131,8 +131,8 @@ def test_sampled_links_join_what_all_links_join(spark):
         return k
 
     every = set()
-    for _ in range(samples):
-        mask = sum(1 << int(b) for b in masks.choice(128, width, replace=False))
+    for k in range(samples):
+        mask = sum(1 << int(b) for b in np.random.default_rng([simhash.SEED, k]).choice(128, width, replace=False))
         blocks = {}
         for k, hi, lo in sorted(halves, key=lambda h: (h[1], h[2], h[0])):
             for other in blocks.setdefault(values[k] & mask, [])[-3:]:
@@ -140,9 +140,10 @@ def test_sampled_links_join_what_all_links_join(spark):
                     every.add((min(k, other), max(k, other)))
                     root[max(find(k), find(other))] = min(find(k), find(other))
             blocks[values[k] & mask].append(k)
-    linked = {k for pair in every for k in pair}
-    assert {(r.node, r.root) for r in simhash.components(got).collect()} == {(k, find(k)) for k in linked}
     assert 0 < got.count() < len(every)
+    for first in (0, 1, 4, samples):
+        found = simhash.sampled_components(prints, distance, samples, first).collect()
+        assert sorted((r.node, r.root) for r in found) == [(k, find(k)) for k in range(len(values))]
 
 
 def test_simhash(spark, docs, empty):
