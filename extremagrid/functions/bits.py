@@ -18,7 +18,7 @@ class RankedBits:
     def __init__(self, bits: np.ndarray, directory: str = "sparse"):
         if directory not in DIRECTORIES:
             raise ValueError(directory)
-        self.n, self.directory = len(bits), directory
+        self.n, self.directory, self._running = len(bits), directory, None
         padded = np.zeros(-(-max(1, self.n) // 256) * 256, np.uint8)
         padded[: self.n] = bits
         self.words = np.packbits(padded, bitorder="little").view("<u4")
@@ -48,15 +48,18 @@ class RankedBits:
             w = np.minimum(word, len(self.words) - 1)
             found = self.super[w >> 3].astype(np.int64) + self.sub[w] + tail
             return np.where(full, self.ones, found)
-        if self.directory == "sparse":
-            block = np.minimum(word // _WORDS, len(self.super) - 1)
-            found = self.super[block].astype(np.int64)
-            for step in range(_WORDS + 1):
-                w = block * _WORDS + step
-                found = found + np.where(w < word, np.bitwise_count(padded[np.minimum(w, len(padded) - 1)]), 0)
-            return found + tail
-        before = np.concatenate([[0], np.cumsum(np.bitwise_count(self.words).astype(np.int64))])
-        return before[word] + tail
+        if self.directory == "none" or end.size > len(self.words):  # so many positions repay one pass over all words
+            return self._before()[word] + tail
+        block = np.minimum(word // _WORDS, len(self.super) - 1)
+        w = block[..., None] * _WORDS + np.arange(_WORDS + 1)
+        inner = np.where(w < word[..., None], np.bitwise_count(padded[np.minimum(w, len(padded) - 1)]), 0)
+        return self.super[block].astype(np.int64) + inner.sum(-1, dtype=np.int64) + tail
+
+    def _before(self) -> np.ndarray:
+        """Ones before each word, and all at the end; kept in memory only."""
+        if self._running is None:
+            self._running = np.concatenate([[0], np.cumsum(np.bitwise_count(self.words).astype(np.int64))])
+        return self._running
 
     def rank0(self, at) -> np.ndarray:
         return np.asarray(at, np.int64) + 1 - self.rank1(at)
@@ -81,9 +84,16 @@ class RankedBits:
     @classmethod
     def from_bytes(cls, data: bytes) -> "RankedBits":
         kind, n = np.frombuffer(data, "<u4", 2).tolist()
+        self = cls.__new__(cls)
+        self.n, self.directory, self._running = n, DIRECTORIES[kind], None
         words = -(-max(1, n) // 256) * 8
-        bits = np.unpackbits(np.frombuffer(data, np.uint8, words * 4, 8), bitorder="little")[:n]
-        return cls(bits, DIRECTORIES[kind])
+        self.words = np.frombuffer(data, "<u4", words, 8)
+        self.ones = int(np.bitwise_count(self.words).sum(dtype=np.int64))
+        counters = {"none": 0, "sparse": -(-words // _WORDS), "dense": words // 8}[self.directory]
+        self.super = np.frombuffer(data, "<u4", counters, 8 + 4 * words)
+        if self.directory == "dense":
+            self.sub = np.frombuffer(data, np.uint8, words, 8 + 4 * (words + counters))
+        return self
 
     def byte_length(self) -> int:
         return 8 + 4 * len(self.words) + 4 * len(self.super) + (len(self.words) if self.directory == "dense" else 0)

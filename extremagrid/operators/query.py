@@ -17,11 +17,33 @@ LOWEST, HIGHEST = -(1 << 62), 1 << 62
 
 
 def _met(store: Store, queries: DataFrame, fields: list[str], blobs: bool = True) -> DataFrame:
-    """Tiles with their queries as an array `qs` of structs."""
-    batched = queries.withColumn("salt", F.pmod(F.xxhash64("qid"), F.lit(SALTS))).groupBy("tile_row", "tile_col", "salt").agg(F.collect_list(F.struct(*fields)).alias("qs"))
+    """Tiles with their queries as an array `qs` of structs.
+
+    The number of partitions is set, since the walks on tiles cost far more than the bytes
+    of their queries would tell adaptive execution.
+    """
+    by = ["tile_row", "tile_col", "salt"]
+    parts = int(queries.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    batched = queries.withColumn("salt", F.pmod(F.xxhash64("qid"), F.lit(SALTS))).repartition(parts, *by).groupBy(*by).agg(F.collect_list(F.struct(*fields)).alias("qs"))
     return (store.tiles if blobs else store.index).join(batched, ["tile_row", "tile_col"])
 
 
+def _walks(batches):
+    """Each tile of the Arrow batches as a dict, and its queries as an array for each field."""
+    for batch in batches:
+        qs = batch.column("qs")
+        flat = qs.flatten()
+        fields = {f.name: flat.field(f.name).to_numpy(zero_copy_only=False) for f in flat.type}
+        ends = np.cumsum(qs.value_lengths().to_numpy(zero_copy_only=False))
+        for tile, a, b in zip(batch.drop_columns(["qs"]).to_pylist(), [0, *ends[:-1]], ends):
+            yield tile, {name: values[a:b] for name, values in fields.items()}
+
+
+def _boxes(q: dict, r0: int, c0: int, s: int) -> np.ndarray:
+    """The queries' windows inside the tile whose first cell is (r0, c0)."""
+    return np.stack([np.maximum(0, q["r1"] - r0), np.minimum(s - 1, q["r2"] - r0), np.maximum(0, q["c1"] - c0), np.minimum(s - 1, q["c2"] - c0)], 1)
+
+
 def get_cells(store: Store, points: DataFrame, trace: bool = False) -> DataFrame:
     """qid, row, col, value of each point (null outside the extents); with trace, levels gone down in the tile.
 
@@ -34,12 +56,9 @@ def get_cells(store: Store, points: DataFrame, trace: bool = False) -> DataFrame
     outside = points.where(~inside | inside.isNull()).select("qid", row.alias("row"), col.alias("col"), F.lit(None).cast("long").alias("value"), F.lit(None).cast("long").alias("levels"))
 
     def run(batches):
-        for batch in batches:
-            for tile in batch.to_pylist():
-                q = tile["qs"]
-                rows, cols = np.array([x["row"] for x in q]), np.array([x["col"] for x in q])
-                value, depth = tree_of(tile, spec).cells(rows % s, cols % s, trace=True)
-                yield pa.RecordBatch.from_arrays([pa.array([x["qid"] for x in q], pa.int64()), pa.array(rows), pa.array(cols), pa.array(value), pa.array(depth)], ["qid", "row", "col", "value", "levels"])
+        for tile, q in _walks(batches):
+            value, depth = tree_of(tile, spec).cells(q["row"] % s, q["col"] % s, trace=True)
+            yield pa.RecordBatch.from_arrays([pa.array(x) for x in (q["qid"], q["row"], q["col"], value, depth)], ["qid", "row", "col", "value", "levels"])
 
     walked = _met(store, keyed, ["qid", "row", "col"]).drop("salt").mapInArrow(run, "qid long, row long, col long, value long, levels long")
     out = walked.unionByName(outside)
@@ -95,25 +114,29 @@ def search_window(store: Store, windows: DataFrame, emit: str = "regions") -> Da
         return _cells_of(store, windows)
     decided = decide(store, windows)
     accepted = decided.where("decision = 'accept'").select("qid", *_clipped(s))
+    area = (F.col("r2") - F.col("r1") + 1) * (F.col("c2") - F.col("c1") + 1)
 
     def run(batches):
-        for batch in batches:
-            for tile in batch.to_pylist():
-                tree, r0, c0 = tree_of(tile, spec), tile["tile_row"] * s, tile["tile_col"] * s
-                for q in tile["qs"]:
-                    box = tree.search(max(0, q["r1"] - r0), min(s - 1, q["r2"] - r0), max(0, q["c1"] - c0), min(s - 1, q["c2"] - c0), q["vb"], q["ve"])
-                    box = box + np.array([r0, r0, c0, c0])
-                    yield pa.RecordBatch.from_arrays([pa.array([q["qid"]] * len(box), pa.int64()), *(pa.array(box[:, k]) for k in range(4))], ["qid", "r1", "r2", "c1", "c2"])
-
-    opened = decided.where("decision = 'open'").select("tile_row", "tile_col", *BOUNDS)
-    regions = accepted.unionByName(_met(store, opened, BOUNDS).drop("salt").mapInArrow(run, "qid long, r1 long, r2 long, c1 long, c2 long"))
+        for tile, q in _walks(batches):
+            r0, c0 = tile["tile_row"] * s, tile["tile_col"] * s
+            lane, box = tree_of(tile, spec).search_many(_boxes(q, r0, c0, s), q["vb"], q["ve"])
+            if emit == "count":  # the tile's part of each window, so that no rectangles move
+                n = np.zeros(len(q["qid"]), np.int64)
+                np.add.at(n, lane, (box[:, 1] - box[:, 0] + 1) * (box[:, 3] - box[:, 2] + 1))
+                yield pa.RecordBatch.from_arrays([pa.array(q["qid"][n > 0]), pa.array(n[n > 0])], ["qid", "n"])
+            else:
+                box = box + np.array([r0, r0, c0, c0])
+                yield pa.RecordBatch.from_arrays([pa.array(q["qid"][lane]), *(pa.array(box[:, k]) for k in range(4))], ["qid", "r1", "r2", "c1", "c2"])
+
+    opened = _met(store, decided.where("decision = 'open'").select("tile_row", "tile_col", *BOUNDS), BOUNDS).drop("salt")
+    if emit == "count":
+        parts = accepted.select("qid", area.alias("n")).unionByName(opened.mapInArrow(run, "qid long, n long"))
+        counts = parts.groupBy("qid").agg(F.sum("n").alias("n"))
+        return windows.select("qid").distinct().join(counts, "qid", "left").select("qid", F.coalesce("n", F.lit(0)).cast("long").alias("n"))
+    regions = accepted.unionByName(opened.mapInArrow(run, "qid long, r1 long, r2 long, c1 long, c2 long"))
     if emit == "regions":
         return regions
-    if emit == "positions":
-        return regions.withColumn("row", F.explode(F.sequence("r1", "r2"))).withColumn("col", F.explode(F.sequence("c1", "c2"))).select("qid", "row", "col")
-    area = (F.col("r2") - F.col("r1") + 1) * (F.col("c2") - F.col("c1") + 1)
-    counts = regions.groupBy("qid").agg(F.sum(area).alias("n"))
-    return windows.select("qid").distinct().join(counts, "qid", "left").select("qid", F.coalesce("n", F.lit(0)).cast("long").alias("n"))
+    return regions.withColumn("row", F.explode(F.sequence("r1", "r2"))).withColumn("col", F.explode(F.sequence("c1", "c2"))).select("qid", "row", "col")
 
 
 def _cells_of(store: Store, windows: DataFrame) -> DataFrame:
@@ -181,11 +204,9 @@ def region_exists(store: Store, windows: DataFrame) -> DataFrame:
     proved = met.where((F.col("decision") == "accept") | whole & hit).select("qid").distinct()
 
     def run(batches):
-        for batch in batches:
-            for tile in batch.to_pylist():
-                tree, r0, c0 = tree_of(tile, spec), tile["tile_row"] * s, tile["tile_col"] * s
-                found = [q["qid"] for q in tile["qs"] if tree.exists(max(0, q["r1"] - r0), min(s - 1, q["r2"] - r0), max(0, q["c1"] - c0), min(s - 1, q["c2"] - c0), q["vb"], q["ve"])]
-                yield pa.RecordBatch.from_arrays([pa.array(found, pa.int64())], ["qid"])
+        for tile, q in _walks(batches):
+            lane, _ = tree_of(tile, spec).search_many(_boxes(q, tile["tile_row"] * s, tile["tile_col"] * s, s), q["vb"], q["ve"], first=True)
+            yield pa.RecordBatch.from_arrays([pa.array(q["qid"][np.unique(lane)])], ["qid"])
 
     open_ = met.where("decision = 'open'").join(proved, "qid", "left_anti").select("tile_row", "tile_col", *BOUNDS)
     walked = _met(store, open_, BOUNDS).drop("salt").mapInArrow(run, "qid long")

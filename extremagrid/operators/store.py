@@ -19,6 +19,9 @@ from .tree import Codec, ExtremaTree, encode, sequences
 TILE = "tile_path long, tile_row long, tile_col long, vmin long, vmax long, vmin_real long, vmax_real long, n_cells long, shape binary, maxgap binary, mingap binary, starts array<long>, ones array<long>"
 INDEX = ["tile_path", "tile_row", "tile_col", "vmin", "vmax", "vmin_real", "vmax_real", "n_cells"]
 
+#: About 100 MB a file at a byte or two a cell and 256 cells a side.
+TILES_PER_FILE = 1024
+
 
 @dataclass(frozen=True)
 class Spec:
@@ -110,8 +113,12 @@ def tree_of(row: dict, spec: Spec) -> ExtremaTree:
 
 
 def write(store: Store, path: str) -> None:
-    """Sorted by path, so that files hold neighbours and statistics prune."""
-    store.tiles.repartitionByRange(F.col("tile_path")).sortWithinPartitions("tile_path").write.mode("overwrite").parquet(path)
+    """Sorted by path, so that files hold neighbours and statistics prune.
+
+    Files of TILES_PER_FILE tiles; a small raster gets a file for each core, so that walks run side by side.
+    """
+    tiles, cores = -(-store.spec.rows // store.spec.side) * -(-store.spec.cols // store.spec.side), store.tiles.sparkSession.sparkContext.defaultParallelism
+    store.tiles.repartitionByRange(max(min(tiles, cores), tiles // TILES_PER_FILE), F.col("tile_path")).sortWithinPartitions("tile_path").write.mode("overwrite").parquet(path)
 
 
 def read(spark: SparkSession, path: str, spec: Spec) -> Store:

@@ -16,6 +16,8 @@ from ..functions.splitcodes import SplitCodes
 
 #: What a minimum's gap is counted from: the parent's minimum, the own maximum, or that less one.
 MIN_BASES = ("parent", "own", "own_minus_one")
+#: Cells of the windows that are searched in one walk.
+FRONT_CELLS = 1 << 20
 
 
 @dataclass(frozen=True)
@@ -130,35 +132,53 @@ class ExtremaTree:
 
     def search(self, r1: int, r2: int, c1: int, c2: int, vb: int, ve: int, counters: dict | None = None) -> np.ndarray:
         """Rectangles (r1, r2, c1, c2) of the cells in the window with values in [vb, ve]; they don't overlap."""
-        if r1 > r2 or c1 > c2 or vb > ve or self.vmin > ve or self.vmax < vb:
-            return np.zeros((0, 4), np.int64)
-        if self.flat or self.vmin >= vb and self.vmax <= ve:
-            return np.array([[r1, r2, c1, c2]], np.int64)
-        found = []
-        z = np.array([-1], np.int64)
-        mx, mn = np.array([self.vmax], np.int64), np.array([self.vmin], np.int64)
-        rows = cols = np.zeros(1, np.int64)
-        side = self.side
+        return self.search_many(np.array([[r1, r2, c1, c2]], np.int64), np.array([vb]), np.array([ve]), counters)[1]
+
+    def search_many(self, boxes: np.ndarray, vb: np.ndarray, ve: np.ndarray, counters: dict | None = None, first: bool = False) -> tuple[np.ndarray, np.ndarray]:
+        """search() for many windows in one walk: the window's index and the rectangle of each find.
+
+        With `first`, a window's walk ends on the level of its first find.
+        """
+        r1, r2, c1, c2 = boxes.T
+        asked = (r1 <= r2) & (c1 <= c2) & (vb <= ve) & (self.vmin <= ve) & (self.vmax >= vb)
+        whole = asked & ((self.vmin >= vb) & (self.vmax <= ve) | self.flat)
+        lanes, found = [np.flatnonzero(whole)], [boxes[whole]]
+        left = np.flatnonzero(asked & ~whole)
+        # windows of so many cells at a time bound the front's memory
+        area = np.cumsum((r2 - r1 + 1)[left] * (c2 - c1 + 1)[left])
+        for part in np.split(left, np.flatnonzero(np.diff(area // FRONT_CELLS)) + 1):
+            self._walk(part, boxes, vb, ve, counters, first, lanes, found)
+        return np.concatenate(lanes), np.concatenate(found)
+
+    def _walk(self, lane: np.ndarray, boxes: np.ndarray, vb: np.ndarray, ve: np.ndarray, counters: dict | None, first: bool, lanes: list, found: list) -> None:
+        n = len(lane)
+        z, rows, cols = np.full(n, -1, np.int64), np.zeros(n, np.int64), np.zeros(n, np.int64)
+        mx, mn = np.full(n, self.vmax, np.int64), np.full(n, self.vmin, np.int64)
+        side, over = self.side, np.zeros(len(boxes), bool)
         for level, k in enumerate(self.fanouts):
+            if not len(z):
+                return
             side //= k
-            first = np.repeat(self._first_child(z, level), k * k)
-            place = np.tile(np.arange(k * k), len(z))
             r, c = children(rows, cols, k)
-            meets = (r * side <= r2) & ((r + 1) * side > r1) & (c * side <= c2) & ((c + 1) * side > c1)
-            z = (first + place)[meets]
-            r, c = r[meets], c[meets]
-            mx, mn, mixed = self._step(level + 1, z, np.repeat(mx, k * k)[meets], np.repeat(mn, k * k)[meets])
+            lane = np.repeat(lane, k * k)
+            r1, r2, c1, c2 = boxes[lane].T
+            meets = np.flatnonzero((r * side <= r2) & ((r + 1) * side > r1) & (c * side <= c2) & ((c + 1) * side > c1))
+            parent, place = np.divmod(meets, k * k)
+            z = self._first_child(z, level)[parent] + place
+            r, c, lane = r[meets], c[meets], lane[meets]
+            mx, mn, mixed = self._step(level + 1, z, mx[parent], mn[parent])
             if counters is not None:
                 counters["visited"] = counters.get("visited", 0) + len(z)
-            inside = (mn >= vb) & (mx <= ve)
+            low, high = vb[lane], ve[lane]
+            inside = (mn >= low) & (mx <= high)
             if inside.any():
-                ri, ci = r[inside] * side, c[inside] * side
+                ri, ci, own = r[inside] * side, c[inside] * side, lane[inside]
+                r1, r2, c1, c2 = boxes[own].T
+                lanes.append(own)
                 found.append(np.stack([np.maximum(ri, r1), np.minimum(ri + side - 1, r2), np.maximum(ci, c1), np.minimum(ci + side - 1, c2)], 1))
-            open_ = mixed & ~inside & (mn <= ve) & (mx >= vb)
-            z, mx, mn, rows, cols = z[open_], mx[open_], mn[open_], r[open_], c[open_]
-            if not len(z):
-                break
-        return np.concatenate(found) if found else np.zeros((0, 4), np.int64)
+                over[own] = first
+            open_ = mixed & ~inside & (mn <= high) & (mx >= low) & ~over[lane]
+            z, mx, mn, rows, cols, lane = z[open_], mx[open_], mn[open_], r[open_], c[open_], lane[open_]
 
     def extrema(self, r1: int, r2: int, c1: int, c2: int) -> tuple[int, int] | None:
         """(min, max) of a window, going down only into border blocks that could improve them."""
@@ -190,10 +210,8 @@ class ExtremaTree:
         return low, high
 
     def exists(self, r1: int, r2: int, c1: int, c2: int, vb: int, ve: int) -> bool:
-        """Whether the window has a value in [vb, ve]; ends at the first proof."""
-        if r1 > r2 or c1 > c2 or vb > ve or self.vmin > ve or self.vmax < vb:
-            return False
-        return len(self.search(r1, r2, c1, c2, vb, ve)) > 0
+        """Whether the window has a value in [vb, ve]; ends on the level of the first proof."""
+        return len(self.search_many(np.array([[r1, r2, c1, c2]], np.int64), np.array([vb]), np.array([ve]), first=True)[0]) > 0
 
     def decode(self) -> np.ndarray:
         """The whole block."""

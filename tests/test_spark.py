@@ -28,7 +28,7 @@ def test_index_scan_reads_no_blobs(spark, tmp_path):
     store = st.read(spark, path, spec)
     plan = store.index._jdf.queryExecution().toString()
     assert "maxgap" not in plan.split("== Physical Plan ==")[1]
-    assert store.tiles.count() == -(-r.rows // 16) ** 2
+    assert store.tiles.count() == (-(-r.rows // 16)) ** 2
     assert q.get_cell(store, 3, 4) == {(x.row, x.col): x.value for x in r.cells.collect()}[3, 4]
     assert q.get_cell(store, -1, 0) is None
 
