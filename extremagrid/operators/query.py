@@ -219,11 +219,12 @@ def region_sum(store: Store, windows: DataFrame) -> DataFrame:
     spec, s = store.spec, store.spec.side
 
     def run(batches):
-        for batch in batches:
-            for tile in batch.to_pylist():
-                full, r0, c0 = tree_of(tile, spec).decode(), tile["tile_row"] * s, tile["tile_col"] * s
-                parts = [(q["qid"], full[max(0, q["r1"] - r0) : min(s - 1, q["r2"] - r0) + 1, max(0, q["c1"] - c0) : min(s - 1, q["c2"] - c0) + 1]) for q in tile["qs"]]
-                yield pa.RecordBatch.from_arrays([pa.array([q for q, _ in parts], pa.int64()), pa.array([int(p.sum()) for _, p in parts], pa.int64()), pa.array([p.size for _, p in parts], pa.int64())], ["qid", "total", "n"])
+        for tile, q in _walks(batches):
+            upto = np.zeros((s + 1, s + 1), np.int64)  # sums of all cells above and to the left
+            upto[1:, 1:] = tree_of(tile, spec).decode().cumsum(0).cumsum(1)
+            r1, r2, c1, c2 = _boxes(q, tile["tile_row"] * s, tile["tile_col"] * s, s).T
+            total = upto[r2 + 1, c2 + 1] - upto[r1, c2 + 1] - upto[r2 + 1, c1] + upto[r1, c1]
+            yield pa.RecordBatch.from_arrays([pa.array(q["qid"]), pa.array(total), pa.array((r2 - r1 + 1) * (c2 - c1 + 1))], ["qid", "total", "n"])
 
     needed = _covered(store, windows.drop("vb", "ve")).select("tile_row", "tile_col", *BOUNDS)
     return _met(store, needed, BOUNDS).drop("salt").mapInArrow(run, "qid long, total long, n long").groupBy("qid").agg(F.sum("total").alias("total"), F.sum("n").alias("n"))

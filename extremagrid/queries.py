@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 from .baselines import frames
 from .functions.bits import RankedBits
-from .functions.splitcodes import SplitCodes
+from .functions.splitcodes import SplitCodes, slc_cost, slc_widths
 from .operators import query as q
 from .operators import store as st
 from .operators.tree import Codec
@@ -235,6 +235,34 @@ add("slc_access", _slc_access, "SELECT doc_id, n_chars AS v FROM documents")
 add("slc_histogram", lambda s, d: s.read.parquet(f"{d}/documents.parquet").groupBy(F.length(F.bin("n_chars")).cast("long").alias("bits")).agg(F.count(F.lit(1)).alias("n")), "SELECT length(bin(n_chars))::BIGINT AS bits, count(*) AS n FROM documents GROUP BY ALL")
 
 
+SIZED = {"n_chars": ("documents", "n_chars"), "quantity": ("lineitem", "l_quantity"), "customer": ("orders", "o_custkey")}
+
+
+def _slc_sizes(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Bits, in hundredths, of columns in split-level codes of the best widths, for at most one to three levels."""
+    rows = []
+    for name, (table, column) in SIZED.items():
+        values = spark.read.parquet(f"{sf_dir}/{table}.parquet").select(F.col(column).cast("long").alias("v"))
+        counts = values.groupBy(F.length(F.bin("v")).alias("bits")).agg(F.count(F.lit(1)).alias("n")).collect()  # 64 rows at most
+        hist = {r["bits"]: r["n"] for r in counts}
+        rows += [(name, most, round(100 * slc_cost(hist, slc_widths(hist, most)))) for most in (1, 2, 3)]
+    return spark.createDataFrame(rows, "name string, most_levels long, hundredths long")
+
+
+def _slc_sizes_sql(name: str) -> str:
+    """Every cut of the bit lengths into up to three levels is tried; equal cuts stand for fewer levels."""
+    table, column = SIZED[name]
+    return f"""(WITH h AS (SELECT length(bin({column}::BIGINT)) AS b, count(*) AS c FROM {table} GROUP BY ALL), t AS (SELECT max(b) AS top, sum(c) AS total FROM h),
+g AS (SELECT p, (SELECT coalesce(sum(c), 0) FROM h WHERE b > p) AS beyond FROM t, unnest(range(1, top)) u(p)),
+costs AS (SELECT 1 AS levels, 100 * top * total AS cost FROM t
+UNION ALL SELECT 2, (100 * x.p + 105) * total + 100 * (top - x.p) * x.beyond FROM t, g x
+UNION ALL SELECT 3, (100 * x.p + 105) * total + (100 * (y.p - x.p) + 105) * x.beyond + 100 * (top - y.p) * y.beyond FROM t, g x JOIN g y ON y.p > x.p)
+SELECT '{name}' AS name, m AS most_levels, min(cost)::BIGINT AS hundredths FROM unnest([1::BIGINT, 2, 3]) w(m) JOIN costs ON levels <= m GROUP BY m)"""
+
+
+add("slc_sizes", _slc_sizes, " UNION ALL ".join(map(_slc_sizes_sql, SIZED)))
+
+
 # baselines ------------------------------------------------------------------------------------------------------
 def _base_cells(kind: str, field: str, n: int = POINTS) -> Query:
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -345,3 +373,18 @@ def _upserted(spark: SparkSession, sf_dir: str) -> DataFrame:
 add("tile_upsert", _upserted, f"WITH {duckdb_ctes('event_count')} SELECT row, col, CASE WHEN row = 5 THEN col + 100 ELSE value END AS value FROM dense")
 add("stream_event_count", lambda s, d: ev.finished(ev.hourly_counts(ev.stream_of(s, d)), "complete"), "SELECT date_diff('hour', TIMESTAMP '2024-01-01', ts) AS row, user_id AS col, count(*) AS value FROM events GROUP BY ALL")
 add("stream_dedup", lambda s, d: ev.finished(ev.distinct_events(ev.stream_of(s, d)).select("event_id", "user_id"), "append"), "SELECT event_id, user_id FROM events")
+add("stream_sessions", lambda s, d: ev.finished(ev.sessions(ev.stream_of(s, d)), "complete"), """WITH e AS (SELECT user_id, ts, coalesce(ts - lag(ts) OVER w > INTERVAL 30 MINUTE, true)::INT AS opens FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts)),
+s AS (SELECT user_id, ts, sum(opens) OVER (PARTITION BY user_id ORDER BY ts) AS k FROM e)
+SELECT user_id, epoch_us(min(ts)) AS "begin", count(*) AS n FROM s GROUP BY user_id, k""")
+
+
+def _late(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Every tenth user's events of the first days come after all others, too late to count."""
+    e = spark.read.parquet(f"{sf_dir}/events.parquet").select(F.col("ts").cast("timestamp").alias("at"), F.col("user_id").cast("long").alias("user_id"))
+    late = (F.col("user_id") % 10 == 0) & (F.col("at") < F.lit("2024-01-10").cast("timestamp"))
+    return ev.closed_hours(spark, [e.where(~late), e.where(late)])
+
+
+add("stream_late_drop", _late, """WITH e AS (SELECT ts, user_id FROM events WHERE NOT (user_id % 10 = 0 AND ts < TIMESTAMP '2024-01-10'))
+SELECT date_diff('hour', TIMESTAMP '2024-01-01', ts) AS row, user_id AS col, count(*) AS value FROM e
+WHERE date_trunc('hour', ts) + INTERVAL 1 HOUR <= (SELECT max(ts) FROM e) - INTERVAL 1 HOUR GROUP BY ALL""")

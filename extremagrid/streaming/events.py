@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import tempfile
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
@@ -43,6 +44,22 @@ def distinct_events(stream: DataFrame) -> DataFrame:
     return stream.withWatermark("at", "1 hour").dropDuplicatesWithinWatermark(["event_id"])
 
 
+def closed_hours(spark: SparkSession, batches: list[DataFrame], columns: str = "at timestamp, user_id long") -> DataFrame:
+    """hourly_counts() of batches that arrive one after the other, hours closed by the watermark only.
+
+    Rows of an hour that was closed before they came are dropped. Each batch is one run of
+    the same query, so that watermark and counts go on from its checkpoint.
+    """
+    shared = spark.sparkContext.getConf().get("spark.checkpoint.dir") or f"file://{tempfile.mkdtemp(prefix='extremagrid-')}"
+    folder = f"{shared.rstrip('/')}/extremagrid/{uuid.uuid4().hex}"
+    for batch in batches:
+        batch.write.mode("append").parquet(f"{folder}/in")
+        counted = hourly_counts(spark.readStream.schema(columns).parquet(f"{folder}/in"))
+        query = counted.writeStream.outputMode("append").format("parquet").option("path", f"{folder}/out").option("checkpointLocation", f"{folder}/state").trigger(availableNow=True).start()
+        query.awaitTermination()
+    return spark.read.parquet(f"{folder}/out")
+
+
 def upsert_stream(stream: DataFrame, path: str, spec: st.Spec) -> None:
     """Keep a tile store at `path` up to date with cells (row, col, value) that a stream brings: only touched tiles change.
 
