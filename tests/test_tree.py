@@ -4,6 +4,7 @@ import pytest
 from extremagrid.baselines.structures import BinaryTree, DeflateTile, PlainTile, ThresholdForest, TwoColourTree, ValueCube, ZoneTile
 from extremagrid.functions.bits import RankedBits
 from extremagrid.functions.splitcodes import SplitCodes, histogram, slc_cost, slc_widths
+from extremagrid.operators import tree as tree_module
 from extremagrid.operators.tree import Codec, ExtremaTree, sequences
 
 WORKED = np.array([[int(x) for x in row.split()] for row in """5 5 4 4 4 4 4 4
@@ -90,3 +91,33 @@ def test_baselines_agree():
     ones = (m > 4).astype(int)
     for s in (BinaryTree(ones, (2,) * 4), TwoColourTree(ones, (2,) * 4)):
         assert (s.cells(r, c) == ones.ravel()).all()
+
+
+@pytest.mark.parametrize("fanouts", [(2, 2, 2, 2), (4, 2, 2), (16,)])
+def test_many_windows_in_one_walk(fanouts, monkeypatch):
+    monkeypatch.setattr(tree_module, "FRONT_CELLS", 300)  # several parts
+    rng = np.random.default_rng(3)
+    matrix = rng.integers(0, 6, (16, 16)) * (rng.random((16, 16)) < 0.6)
+    tree = ExtremaTree.build(matrix, fanouts)
+    boxes = np.sort(rng.integers(0, 16, (60, 2, 2)), axis=2).reshape(-1, 4)
+    boxes[0] = (5, 4, 0, 15)  # reversed
+    vb = rng.integers(0, 5, 60)
+    ve = vb + rng.integers(-1, 4, 60)
+    lane, found = tree.search_many(boxes, vb, ve)
+    once, _ = tree.search_many(boxes, vb, ve, first=True)
+    for k, (r1, r2, c1, c2) in enumerate(boxes):
+        want = {(r, c) for r in range(r1, r2 + 1) for c in range(c1, c2 + 1) if vb[k] <= matrix[r, c] <= ve[k]}
+        got = [(r, c) for a, b, e, f in found[lane == k] for r in range(a, b + 1) for c in range(e, f + 1)]
+        assert len(got) == len(set(got)) and set(got) == want
+        assert (k in once) == bool(want) == tree.exists(r1, r2, c1, c2, vb[k], ve[k])
+
+
+@pytest.mark.parametrize("directory", ["none", "sparse", "dense"])
+@pytest.mark.parametrize("n", [1, 255, 256, 5000])
+def test_rank_of_few_and_of_many_positions(directory, n):
+    bits = np.random.default_rng(n).integers(0, 2, n).astype(np.uint8)
+    want = bits.cumsum()
+    for ranked in (RankedBits(bits, directory), RankedBits.from_bytes(RankedBits(bits, directory).to_bytes())):
+        assert ranked.rank1(np.arange(n)).tolist() == want.tolist()
+        assert [int(ranked.rank1(np.array([k]))[0]) for k in range(0, n, 97)] == want[::97].tolist()
+        assert int(ranked.rank1(np.array([-1]))[0]) == 0 and ranked.ones == want[-1] and int(ranked.rank1(n - 1)) == want[-1]
