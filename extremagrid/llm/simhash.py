@@ -10,6 +10,7 @@ Links are joined into components by stars that grow and shrink until they are st
 from __future__ import annotations
 
 import itertools
+import math
 from collections.abc import Iterator
 
 import numpy as np
@@ -133,10 +134,16 @@ def near_duplicates(docs: DataFrame, words: int = 3, distance: int = 2, blocks:
     return signed.join(labelled, "fp").select("doc_id", "uid", "fp", "component_id")
 
 
-#: For similarity 0.8: bits of a wide fingerprint, those of them that may differ, sampled blocks of a fingerprint.
-WIDE, WIDE_DISTANCE, SAMPLES = 128, 26, 48
-#: Samples whose links are joined into groups first; later ones only link different groups.
+#: For similarity 0.8: bits of a wide fingerprint, and those of them that may differ.
+WIDE, WIDE_DISTANCE = 128, 26
+#: Samples whose links are joined into groups first; the search of all pairs only links different groups.
 FIRST_SAMPLES = 6
+#: Share of pairs at the very limit of distance that may share no block, at any number of rows; nearer pairs are missed less.
+MISS = 0.01
+#: Unrelated members of a block, at most, on average: all pairs of a block are compared.
+BLOCK = 1024
+#: Pairs compared at once.
+CELLS = 1 << 16
 #: A block with more members is dealt to several tasks at random, anew for each sample.
 LARGE_BLOCK = 8192
 
@@ -172,7 +179,7 @@ def wide_fingerprints(docs: DataFrame, words: int = 5) -> DataFrame:
 
 
 def block_width(count: int) -> int:
-    """Sampled bits of a block: as many as give about one unrelated fingerprint a block."""
+    """Sampled bits of a block for chains: as many as give about one unrelated fingerprint a block."""
     return min(40, max(12, count.bit_length()))
 
 
@@ -211,7 +218,7 @@ def sampled_links(prints: DataFrame, samples: range, width: int, distance: int =
     return links.select("root", F.explode("met").alias("other")).select(F.least("root", "other").alias("a"), F.greatest("root", "other").alias("b")).distinct()
 
 
-def sampled_components(prints: DataFrame, distance: int = WIDE_DISTANCE, samples: int = SAMPLES, first: int = FIRST_SAMPLES) -> DataFrame:
+def sampled_components(prints: DataFrame, distance: int = WIDE_DISTANCE, samples: int = FIRST_SAMPLES, first: int = FIRST_SAMPLES) -> DataFrame:
     """node, root for every row of `prints` (node, hi, lo): the components of all samples' links.
 
     The first samples' groups are contracted, so the others' links, most of which lie within
@@ -226,11 +233,84 @@ def sampled_components(prints: DataFrame, distance: int = WIDE_DISTANCE, samples
     return state.select("node", "root")
 
 
-def deduplicate(docs: DataFrame, words: int = 5, distance: int = WIDE_DISTANCE, samples: int = SAMPLES) -> DataFrame:
+def search_width(count: int, block: int = BLOCK) -> int:
+    """Sampled bits that leave up to `block` of `count` unrelated fingerprints in a block; 0 where all fit into one."""
+    return min(40, max(0, math.ceil(math.log2(max(1, count) / block))))
+
+
+def samples_needed(width: int, distance: int = WIDE_DISTANCE, miss: float = MISS) -> int:
+    """Samples of `width` bits of which a pair that differs in `distance` bits shares none with a chance of up to `miss`."""
+    share = math.comb(WIDE - distance, width) / math.comb(WIDE, width)
+    return 1 if share == 1 else math.ceil(math.log(miss) / math.log1p(-share))
+
+
+def joined(hi: np.ndarray, lo: np.ndarray, root: np.ndarray, distance: int = WIDE_DISTANCE) -> tuple[np.ndarray, np.ndarray]:
+    """(roots, least root of each one's group) where they differ: groups of a block by all its pairs at up to `distance` bits."""
+    names, own = np.unique(root, return_inverse=True)
+    low = np.arange(len(names))
+    step = max(1, CELLS // len(hi))
+    for at in range(0, len(hi) if len(names) > 1 else 0, step):
+        apart = np.bitwise_count(hi[at : at + step, None] ^ hi[at:])
+        apart += np.bitwise_count(lo[at : at + step, None] ^ lo[at:])
+        x, y = np.divmod(np.flatnonzero(apart <= distance), len(hi) - at)
+        x, y = own[at + x], own[at + y]
+        while (met := low[x] != low[y]).any():
+            x, y = x[met], y[met]
+            np.minimum.at(low, np.maximum(low[x], low[y]), np.minimum(low[x], low[y]))
+            while (low[low] != low).any():
+                low = low[low]
+    moved = low != np.arange(len(names))
+    return names[moved], names[low[moved]]
+
+
+def block_links(prints: DataFrame, samples: range, width: int, distance: int = WIDE_DISTANCE) -> DataFrame:
+    """a, b: links between roots of `prints` (node, hi, lo, root) that join what all pairs of each sampled block join.
+
+    A block's members are those that agree in the `width` sampled bits. A block yields fewer links than it has roots.
+    """
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: list[np.ndarray] = []
+        for batch in itertools.chain(batches, [None]):
+            rows = np.stack([batch.column(c).to_numpy() for c in ("key", "hi", "lo", "root")]) if batch else np.empty((4, 0), np.int64)
+            held.append(rows)
+            if batch and rows.shape[1] and rows[0, -1] == held[0][0, 0]:
+                continue  # one block so far
+            rows = np.concatenate(held, axis=1)
+            edges = np.flatnonzero(np.diff(rows[0])) + 1
+            ends = [*edges.tolist(), *([] if batch else [rows.shape[1]])]
+            held = [rows[:, ends[-1] if ends else 0 :]]
+            bits = rows[1:3].view(np.uint64)
+            found = [joined(bits[0, a:b], bits[1, a:b], rows[3, a:b], distance) for a, b in itertools.pairwise([0, *ends]) if b - a > 1]
+            if found:
+                b, a = (np.concatenate(x) for x in zip(*found))
+                yield pa.RecordBatch.from_arrays([pa.array(a), pa.array(b)], ["a", "b"])
+
+    keys = []
+    for k in samples:
+        mask = sum(1 << int(b) for b in np.random.default_rng([SEED, k]).choice(WIDE, width, replace=False))
+        keys.append(F.xxhash64(F.lit(k), F.col("hi").bitwiseAND(F.lit(_signed(mask >> 64))), F.col("lo").bitwiseAND(F.lit(_signed(mask & (1 << 64) - 1)))))
+    keyed = prints.select("hi", "lo", "root", F.explode(F.array(*keys)).alias("key"))
+    return keyed.repartition("key").sortWithinPartitions("key").mapInArrow(run, "a long, b long").distinct()
+
+
+def near_components(prints: DataFrame, distance: int = WIDE_DISTANCE, miss: float = MISS, block: int = BLOCK) -> DataFrame:
+    """node, root for every row of `prints` (node, hi, lo; distinct fingerprints): groups of what differs in up to `distance` bits.
+
+    Blocks widen with the number of rows and the samples with the blocks, so the share of pairs that no
+    block holds stays below `miss` at any size. Chains of a few samples contract dense groups first.
+    """
+    width = search_width(prints.count(), block)
+    state = written(prints.join(sampled_components(prints, distance), "node"), "contracted")
+    roots = components(block_links(state, range(samples_needed(width, distance, miss)), width, distance))
+    return state.join(roots.toDF("root", "next"), "root", "left").select("node", F.coalesce("next", "root").alias("root"))
+
+
+def deduplicate(docs: DataFrame, words: int = 5, distance: int = WIDE_DISTANCE, miss: float = MISS) -> DataFrame:
     """The rows of `docs` that stay, with all their columns: one for each group of near copies.
 
     Texts are near copies when the SimHash of their five-word shingles shows a cosine similarity
-    of 0.8 or more (26 of 128 bits); groups are what links join. The row with the least doc_id
+    of 0.8 or more (26 of 128 bits); groups are what links join, and up to `miss`
+    of the pairs at 26 bits are not seen. The row with the least doc_id
     stays (null ids last), then the one read first. Empty texts are one group.
     """
     read = docs.withColumn("_uid", F.monotonically_increasing_id())
@@ -238,6 +318,6 @@ def deduplicate(docs: DataFrame, words: int = 5, distance: int = WIDE_DISTANCE,
     rank = F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "uid")
     # one row for each fingerprint stands for its texts
     nodes = written(signed.groupBy("hi", "lo").agg(F.min(rank).alias("first")).select("hi", "lo", "first", F.col("first.uid").alias("node")), "nodes")
-    roots = sampled_components(nodes.select("node", "hi", "lo"), distance, samples)
+    roots = near_components(nodes.select("node", "hi", "lo"), distance, miss)
     grouped = nodes.select("node", "first").join(roots, "node").groupBy("root").agg(F.min("first").alias("first"))
     return read.join(grouped.select(F.col("first.uid").alias("_uid")), "_uid", "left_semi").drop("_uid")

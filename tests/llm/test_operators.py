@@ -164,6 +164,50 @@ def test_simhash(spark, docs, empty):
     assert kept == {1, 3, 8, None} and simhash.deduplicate(empty).count() == 0
 
 
+def wide_rows(rng, near, alone):
+    """Distinct random 128-bit values as (node, hi, lo): `near` pairs that differ in 20 to 26 bits, and others."""
+    base = rng.integers(0, 2, (near + alone, 128), dtype=np.uint8)
+    other = base[:near].copy()
+    for k in range(near):
+        other[k, rng.choice(128, 20 + k % 7, replace=False)] ^= 1
+    halves = np.packbits(np.concatenate([base, other]), axis=1).view(">i8").tolist()
+    return [(k, hi, lo) for k, (hi, lo) in enumerate(halves)]
+
+
+def brute_roots(rows, distance=26):
+    """node -> least node reachable, by all pairs."""
+    bits = np.array([r[1:] for r in rows], np.int64).view(np.uint64)
+    low = np.arange(len(rows))
+    for k in range(len(rows)):
+        near = np.bitwise_count(bits[k] ^ bits).sum(axis=1) <= distance
+        met = np.isin(low, low[near])
+        low[met] = low[met].min()
+    return low.tolist()
+
+
+@pytest.mark.parametrize("alone", [1500, 12000])
+def test_near_recall_holds_with_size(spark, alone):
+    rows = wide_rows(np.random.default_rng(11), 700, alone)
+    want = brute_roots(rows)
+    prints = spark.createDataFrame(rows, "node long, hi long, lo long")
+    got = [r.root for r in simhash.near_components(prints, block=64).orderBy("node").collect()]
+    pairs = [k for k, low in enumerate(want) if low != k]
+    missed = sum(got[k] != want[k] for k in pairs) / len(pairs)
+    assert len(pairs) >= 700 and missed <= simhash.MISS
+    assert all(got[k] in (k, want[k]) for k in range(len(rows)))
+
+
+def test_near_samples():
+    assert simhash.search_width(1000) == 0 and simhash.samples_needed(0) == 1
+    for count in (4_000, 200_000, 10_000_000, 1_000_000_000):
+        width = simhash.search_width(count)
+        assert count / 2**width <= simhash.BLOCK
+        missed = 1.0
+        for k in range(width):
+            missed *= (102 - k) / (128 - k)
+        assert (1 - missed) ** simhash.samples_needed(width) <= simhash.MISS
+
+
 def test_sharding(spark, docs, empty):
     got = sharding.shard(docs, 4).collect()
     assert sorted(r.size for r in got) == sorted(len((r.text or "").encode()) + 1 for r in docs.collect())
