@@ -142,6 +142,8 @@ FIRST_SAMPLES = 6
 MISS = 0.01
 #: Unrelated members of a block, at most, on average: all pairs of a block are compared.
 BLOCK = 1024
+#: Members of a block from which its pairs are dealt to several tasks.
+TILE = 4096
 #: Pairs compared at once.
 CELLS = 1 << 16
 #: A block with more members is dealt to several tasks at random, anew for each sample.
@@ -263,10 +265,34 @@ def joined(hi: np.ndarray, lo: np.ndarray, root: np.ndarray, distance: int = WID
     return names[moved], names[low[moved]]
 
 
-def block_links(prints: DataFrame, samples: range, width: int, distance: int = WIDE_DISTANCE) -> DataFrame:
+def tiled(keyed: DataFrame, tile: int = TILE) -> DataFrame:
+    """hi, lo, root, key: crowded blocks of `keyed` (the same columns) are cut into parts, so that each pair of two roots meets in a part.
+
+    Members of a block's largest root are joined already and need no comparison with each other: each lies in
+    a tile with each tile of the others, and the others' tiles meet in pairs. A block of one root is left out.
+    """
+    crowded = keyed.groupBy("key").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") > tile).select("key")
+    crowded = written(crowded, "crowded")
+    if not (many := crowded.count()):
+        return keyed
+    near = F.broadcast if many <= 100_000 else lambda frame: frame
+    sizes = keyed.join(near(crowded), "key").groupBy("key", "root").agg(F.count(F.lit(1)).alias("n"))
+    sizes = sizes.groupBy("key").agg(F.max(F.struct("n", "root")).alias("top"), F.sum("n").alias("n"))
+    sizes = written(sizes.select("key", F.col("top.root").alias("main"), F.ceil(F.col("top.n") / tile).alias("mains"), F.ceil((F.col("n") - F.col("top.n")) / tile).alias("others")), "sizes")
+    rows = keyed.join(near(sizes), "key", "left")
+    of_main = F.col("root") == F.col("main")
+    own = F.pmod(F.xxhash64("hi", "lo", "key"), F.when(of_main, F.col("mains")).otherwise(F.col("others")))
+    upto = lambda n: F.when(n > 0, F.sequence(F.lit(0).cast("long"), n - 1)).otherwise(F.array().cast("array<bigint>"))
+    with_main = F.transform(upto(F.when(of_main, F.col("others")).otherwise(F.col("mains"))), lambda k: F.xxhash64("key", F.lit(1), F.when(of_main, own).otherwise(k), F.when(of_main, k).otherwise(own)))
+    with_others = F.transform(upto(F.when(of_main, F.lit(0).cast("long")).otherwise(F.when(F.col("others") > 1, F.col("others")).otherwise(F.lit(0).cast("long")))), lambda k: F.xxhash64("key", F.lit(2), F.least(own, k), F.greatest(own, k)))
+    keys = F.when(F.col("main").isNull(), F.array("key")).otherwise(F.concat(with_main, with_others))
+    return rows.select("hi", "lo", "root", F.explode(keys).alias("key"))
+
+
+def block_links(prints: DataFrame, samples: range, width: int, distance: int = WIDE_DISTANCE, tile: int = TILE) -> DataFrame:
     """a, b: links between roots of `prints` (node, hi, lo, root) that join what all pairs of each sampled block join.
 
-    A block's members are those that agree in the `width` sampled bits. A block yields fewer links than it has roots.
+    A block's members are those that agree in the `width` sampled bits. A task's part of a block yields fewer links than it has roots.
     """
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[np.ndarray] = []
@@ -290,10 +316,10 @@ def block_links(prints: DataFrame, samples: range, width: int, distance: int = W
         mask = sum(1 << int(b) for b in np.random.default_rng([SEED, k]).choice(WIDE, width, replace=False))
         keys.append(F.xxhash64(F.lit(k), F.col("hi").bitwiseAND(F.lit(_signed(mask >> 64))), F.col("lo").bitwiseAND(F.lit(_signed(mask & (1 << 64) - 1)))))
     keyed = prints.select("hi", "lo", "root", F.explode(F.array(*keys)).alias("key"))
-    return keyed.repartition("key").sortWithinPartitions("key").mapInArrow(run, "a long, b long").distinct()
+    return tiled(keyed, tile).repartition("key").sortWithinPartitions("key").mapInArrow(run, "a long, b long").distinct()
 
 
-def near_components(prints: DataFrame, distance: int = WIDE_DISTANCE, miss: float = MISS, block: int = BLOCK) -> DataFrame:
+def near_components(prints: DataFrame, distance: int = WIDE_DISTANCE, miss: float = MISS, block: int = BLOCK, tile: int = TILE) -> DataFrame:
     """node, root for every row of `prints` (node, hi, lo; distinct fingerprints): groups of what differs in up to `distance` bits.
 
     Blocks widen with the number of rows and the samples with the blocks, so the share of pairs that no
@@ -301,7 +327,7 @@ def near_components(prints: DataFrame, distance: int = WIDE_DISTANCE, miss: floa
     """
     width = search_width(prints.count(), block)
     state = written(prints.join(sampled_components(prints, distance), "node"), "contracted")
-    roots = components(block_links(state, range(samples_needed(width, distance, miss)), width, distance))
+    roots = components(block_links(state, range(samples_needed(width, distance, miss)), width, distance, tile))
     return state.join(roots.toDF("root", "next"), "root", "left").select("node", F.coalesce("next", "root").alias("root"))
 
 

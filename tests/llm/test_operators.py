@@ -197,6 +197,29 @@ def test_near_recall_holds_with_size(spark, alone):
     assert all(got[k] in (k, want[k]) for k in range(len(rows)))
 
 
+def test_near_crowded_blocks_miss_no_pair(spark):
+    """Texts of one template, all in one block: groups as by all pairs, though cut into tiles, with chains first and without."""
+    rng = np.random.default_rng(12)
+    base = rng.integers(0, 2, 128, dtype=np.uint8)
+    bits = np.tile(base, (1300, 1))
+    for k in range(1000):
+        bits[k, rng.choice(128, 22 if k % 20 else 12, replace=False)] ^= 1
+    for k in range(1000, 1300):  # one large near group, some way off
+        bits[k, :14] ^= 1
+        bits[k, rng.choice(np.arange(64, 128), 3 + k % 9, replace=False)] ^= 1
+    bits[400:650, 20:60] ^= rng.integers(0, 2, (250, 40), dtype=np.uint8)
+    halves = np.unique(np.packbits(bits, axis=1).view(">i8").astype(np.int64), axis=0)
+    rows = [(k, hi, lo) for k, (hi, lo) in enumerate(halves.tolist())]
+    want = brute_roots(rows)
+    assert 10 < len(set(want)) < len(want) / 2
+    prints = spark.createDataFrame(rows, "node long, hi long, lo long")
+    assert [r.root for r in simhash.near_components(prints, tile=100).orderBy("node").collect()] == want
+    alone = simhash.block_links(prints.withColumn("root", prints["node"]), range(1), 0, tile=100)
+    found = {r.node: r.root for r in simhash.components(alone).collect()}
+    assert [found.get(k, k) for k in range(len(rows))] == want
+    assert simhash.tiled(prints.selectExpr("hi", "lo", "0L as root", "7L as key"), 100).count() == 0
+
+
 def test_near_samples():
     assert simhash.search_width(1000) == 0 and simhash.samples_needed(0) == 1
     for count in (4_000, 200_000, 10_000_000, 1_000_000_000):
