@@ -96,6 +96,7 @@ def components(edges: DataFrame, most_rounds: int = 40) -> DataFrame:
 
     Large-star and small-star steps in turn; each step's edges are written to the shared
     folder, so lineage stays short. The rounds grow with the logarithm of the longest path.
+    An error is raised where `most_rounds` are too few.
     """
     edges = written(edges.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).where("a < b").distinct(), "edges")
     state = None
@@ -111,6 +112,8 @@ def components(edges: DataFrame, most_rounds: int = 40) -> DataFrame:
         if now == state:
             break
         state = now
+    else:
+        raise RuntimeError(f"edges still change after {most_rounds} rounds")
     return edges.select(F.col("b").alias("node"), F.col("a").alias("root")).unionByName(edges.select(F.col("a").alias("node"), F.col("a").alias("root")).distinct())
 
 

@@ -231,6 +231,12 @@ def test_near_samples():
         assert (1 - missed) ** simhash.samples_needed(width) <= simhash.MISS
 
 
+def test_components_tell_of_too_few_rounds(spark):
+    chain = spark.createDataFrame([(k, k + 1) for k in range(50)], "a long, b long")
+    with pytest.raises(RuntimeError):
+        simhash.components(chain, most_rounds=2)
+
+
 def test_sharding(spark, docs, empty):
     got = sharding.shard(docs, 4).collect()
     assert sorted(r.size for r in got) == sorted(len((r.text or "").encode()) + 1 for r in docs.collect())
