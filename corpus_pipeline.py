@@ -15,28 +15,37 @@ from extremagrid.shipping import ship_package
 
 
 def toxicity_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents of an expected severity below the limit; the model is fitted on the labelled ones."""
+    """Documents of an expected severity below the model's limit; it is fitted on the labelled ones.
+
+    Null and empty texts stay, and all documents where labels are of one kind only. No rows: no rows.
+    """
     ship_package(spark)
     return toxicity.without_toxic(docs, toxicity.train(docs, spark.read.parquet(f"{sf_dir}/labels.parquet")))
 
 
 def exact_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Of documents with identical texts (null counts as empty) the one with the largest doc_id. No rows: no rows."""
     ship_package(spark)
     return exactdedup.deduplicate(docs)
 
 
 def near_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each group of near copies: five-word shingles, similarity 0.8 or more."""
+    """One document of each group of near copies: five-word shingles, similarity 0.8 or more.
+
+    Texts without words are one group. No rows: no rows.
+    """
     ship_package(spark)
     return simhash.deduplicate(docs)
 
 
 def leak_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents that hold no item of `benchmark`; null and empty texts stay. No rows: no rows."""
     ship_package(spark)
     return decontaminate.decontaminate(docs, spark.read.parquet(f"{sf_dir}/benchmark.parquet"))
 
 
 def packing_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Pieces of token sequences; a null or empty text is a document of the end id alone. No rows: no pieces."""
     ship_package(spark)
     return packing.pack(docs, default_vocabulary())
 
@@ -52,5 +61,5 @@ def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     return STAGES[-1][1](spark, docs, sf_dir)
 
 
-#: A fitted model, fingerprints and tokenization are beyond SQL; tests hold the stages against brute force.
+#: A fitted model, fingerprints and tokenization are beyond SQL; tests/llm/test_pipeline.py holds run() against a plain version of all stages.
 ORACLE_SQL = None
