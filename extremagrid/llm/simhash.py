@@ -19,7 +19,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from .workspace import written
+from .workspace import numbered, written
 
 #: A-Z, lower-cased; all else stays.
 LOWER = bytes.maketrans(b"ABCDEFGHIJKLMNOPQRSTUVWXYZ", b"abcdefghijklmnopqrstuvwxyz")
@@ -172,14 +172,14 @@ def wide_fingerprint(text: bytes, words: int = 5) -> bytes:
     return np.packbits(counts * 2 > n).tobytes()
 
 
-def wide_fingerprints(docs: DataFrame, words: int = 5) -> DataFrame:
-    """doc_id, uid, hi, lo (signed 64-bit halves) for each row of `docs`."""
+def wide_fingerprints(docs: DataFrame, words: int = 5, uid: str | None = None) -> DataFrame:
+    """doc_id, uid (that column, or the row's number in this reading), hi, lo (signed 64-bit halves) for each row of `docs`."""
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             found = np.frombuffer(b"".join([wide_fingerprint(t.as_py() or b"", words) for t in batch.column("text")]), "<i8").reshape(-1, 2)
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("uid"), pa.array(found[:, 0].copy()), pa.array(found[:, 1].copy())], ["doc_id", "uid", "hi", "lo"])
 
-    read = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.monotonically_increasing_id().alias("uid"), F.col("text").cast("string").cast("binary").alias("text"))
+    read = docs.select(F.col("doc_id").cast("long").alias("doc_id"), (F.col(uid) if uid else F.monotonically_increasing_id()).alias("uid"), F.col("text").cast("string").cast("binary").alias("text"))
     return read.mapInArrow(run, "doc_id long, uid long, hi long, lo long")
 
 
@@ -342,11 +342,11 @@ def deduplicate(docs: DataFrame, words: int = 5, distance: int = WIDE_DISTANCE,
     of the pairs at 26 bits are not seen. The row with the least doc_id
     stays (null ids last), then the one read first. Empty texts are one group.
     """
-    read = docs.withColumn("_uid", F.monotonically_increasing_id())
-    signed = written(wide_fingerprints(docs, words), "wide")
+    read, uid = numbered(docs)
+    signed = written(wide_fingerprints(read, words, uid), "wide")
     rank = F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "uid")
     # one row for each fingerprint stands for its texts
     nodes = written(signed.groupBy("hi", "lo").agg(F.min(rank).alias("first")).select("hi", "lo", "first", F.col("first.uid").alias("node")), "nodes")
     roots = near_components(nodes.select("node", "hi", "lo"), distance, miss)
     grouped = nodes.select("node", "first").join(roots, "node").groupBy("root").agg(F.min("first").alias("first"))
-    return read.join(grouped.select(F.col("first.uid").alias("_uid")), "_uid", "left_semi").drop("_uid")
+    return read.join(grouped.select(F.col("first.uid").alias(uid)), uid, "left_semi").drop(uid)

@@ -6,16 +6,19 @@ import tempfile
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 _own: dict[str, str] = {}
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """spark.checkpoint.dir of the session; where it is unset (tests), a temporary folder of this driver."""
+    """spark.checkpoint.dir of the session; where it is unset, a temporary folder, if all runs on one machine."""
     named = spark.sparkContext.getConf().get("spark.checkpoint.dir")
     if named:
         return named
-    app = spark.sparkContext.applicationId
+    master, app = spark.sparkContext.master, spark.sparkContext.applicationId
+    if master != "local" and not master.startswith("local["):
+        raise ValueError("spark.checkpoint.dir must name a folder that all executors share")
     if app not in _own:
         _own[app] = "file://" + tempfile.mkdtemp(prefix="extremagrid-")
     return _own[app]
@@ -25,14 +28,33 @@ def fresh_path(spark: SparkSession, name: str) -> str:
     return f"{shared_dir(spark).rstrip('/')}/extremagrid/{uuid.uuid4().hex}/{name}"
 
 
-def written(frame: DataFrame, name: str) -> DataFrame:
-    """The same rows, read back from a table in the shared folder: lineage ends here."""
+def written(frame: DataFrame, name: str, *by: str) -> DataFrame:
+    """The same rows, read back from a table in the shared folder (parted by columns, if named): lineage ends here."""
     spark = frame.sparkSession
     path = fresh_path(spark, name)
-    frame.write.parquet(path)
+    (frame.write.partitionBy(*by) if by else frame.write).parquet(path)
     return spark.read.schema(frame.schema).parquet(path)
 
 
+def private(frame: DataFrame, name: str) -> str:
+    """A column name that `frame` does not have, whatever the case."""
+    taken = {c.lower() for c in frame.columns}
+    name = f"_{name}"
+    while name.lower() in taken:
+        name = f"_{name}"
+    return name
+
+
+def numbered(docs: DataFrame) -> tuple[DataFrame, str]:
+    """`docs` with a unique number for each row, and that column's name.
+
+    The rows are written once with their numbers. Two plans over `docs` itself would number rows anew,
+    each in its own order after an exchange, and so could not be joined.
+    """
+    uid = private(docs, "uid")
+    return written(docs.withColumn(uid, F.monotonically_increasing_id()), "numbered"), uid
+
+
 def delete(spark: SparkSession, path: str) -> None:
     """Remove a path through Hadoop's file systems, so that remote stores work too."""
     jvm = spark.sparkContext._jvm
