@@ -17,7 +17,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from .workspace import written
+from .workspace import numbered, private, written
 
 #: Bytes of a chunk: bits of the hash that must be zero (mean 2^bits beyond the least), least, most.
 BITS, LEAST, MOST = 5, 8, 128
@@ -29,7 +29,7 @@ GEAR = np.array([((k + 1) * 2654435761 ^ ((k + 1) * 2246822519 >> 7)) * 32664899
 
 
 def borders(data: bytes, bits: int = BITS, least: int = LEAST, most: int = MOST) -> list[int]:
-    """Ends of the chunks of `data`; the hash covers the last 16 bytes."""
+    """Ends of the chunks of `data` (UTF-8; no character is cut); the hash covers the last 16 bytes."""
     n = len(data)
     if not n:
         return []
@@ -43,6 +43,8 @@ def borders(data: bytes, bits: int = BITS, least: int = LEAST, most: int = MOST)
         at = bisect.bisect_left(marks, last + least, at)
         end = marks[at] if at < len(marks) else n
         end = min(end, last + most, n)
+        while end < n and data[end] & 0xC0 == 0x80:  # never inside a UTF-8 character
+            end += 1
         ends.append(end)
         last = end
     if last < n:
@@ -50,10 +52,13 @@ def borders(data: bytes, bits: int = BITS, least: int = LEAST, most: int = MOST)
     return ends
 
 
-def chunked(docs: DataFrame, bits: int, least: int, most: int) -> DataFrame:
-    """uid, doc_id, at, start, stop (bytes), digest of every chunk."""
+def chunked(docs: DataFrame, bits: int, least: int, most: int, uid: str | None = None) -> DataFrame:
+    """uid, doc_id, at, start (byte), size, digest and mark (64 and 32 bits of one hash) of every chunk.
+
+    With 96 bits, even 10^12 different chunks hardly ever share a digest.
+    """
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        from xxhash import xxh3_64_intdigest
+        from xxhash import xxh3_128_digest
 
         for batch in batches:
             for low in range(0, batch.num_rows, 1024):
@@ -68,48 +73,52 @@ def chunked(docs: DataFrame, bits: int, least: int, most: int) -> DataFrame:
                 digests = []
                 for text, e in zip(texts, ends):
                     view = memoryview(text)
-                    digests += [xxh3_64_intdigest(view[a:b]) for a, b in zip([0, *e[:-1]], e)]
+                    digests += [xxh3_128_digest(view[a:b]) for a, b in zip([0, *e[:-1]], e)]
+                words = np.frombuffer(b"".join(digests), "<i4").reshape(-1, 4)
+                digest, mark = np.ascontiguousarray(words[:, :2]).view("<i8").ravel(), np.ascontiguousarray(words[:, 2])
                 at = (np.arange(len(stop)) - np.repeat(first, counts)).astype(np.int32)
                 rows = pa.array(np.repeat(np.arange(part.num_rows), counts))
                 yield pa.RecordBatch.from_arrays(
-                    [part.column("uid").take(rows), part.column("doc_id").take(rows), pa.array(at), pa.array(start), pa.array(stop), pa.array(np.array(digests, np.uint64).view(np.int64))],
-                    ["uid", "doc_id", "at", "start", "stop", "digest"],
+                    [part.column("uid").take(rows), part.column("doc_id").take(rows), pa.array(at), pa.array(start), pa.array((stop - start).astype(np.int32)), pa.array(digest), pa.array(mark)],
+                    ["uid", "doc_id", "at", "start", "size", "digest", "mark"],
                 )
 
-    read = docs.select(F.monotonically_increasing_id().alias("uid"), F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").cast("binary").alias("text"))
-    return read.mapInArrow(run, "uid long, doc_id long, at int, start int, stop int, digest long")
+    read = docs.select((F.col(uid) if uid else F.monotonically_increasing_id()).alias("uid"), F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").cast("binary").alias("text"))
+    return read.mapInArrow(run, "uid long, doc_id long, at int, start int, size int, digest long, mark int")
 
 
-def repeated(docs: DataFrame, least_run: int = LEAST_RUN, bits: int = BITS, least: int = LEAST, most: int = MOST) -> DataFrame:
+def repeated(docs: DataFrame, least_run: int = LEAST_RUN, bits: int = BITS, least: int = LEAST, most: int = MOST, uid: str | None = None) -> DataFrame:
     """One row for each repeated passage of `docs` (doc_id, text; further columns are ignored).
 
-    Returns doc_id, uid (the row's number in this reading), start, stop (bytes of the UTF-8 text,
+    Returns doc_id, uid (that column, or the row's number in this reading), start, stop (bytes of the UTF-8 text,
     whole chunks), chunks, keeper_id (doc_id where the first of its chunks stays), keeper_ids (all
     of them, sorted). The first place of a chunk, by row and offset, is no copy. Rows with equal
     doc_ids are rows of their own. Null and empty texts have no chunks. No rows: no rows.
     """
-    chunks = written(chunked(docs, bits, least, most), "chunks")
+    chunks = written(chunked(docs, bits, least, most, uid), "chunks")
+    same = ["digest", "mark"]
     # a digest's rows are counted before they move; only digests with copies go on
-    groups = chunks.groupBy("digest").agg(F.count(F.lit(1)).alias("n"), F.min("uid").alias("first"))
-    copied = groups.where("n > 1").select("digest", "first")
-    met = chunks.join(copied, "digest")
-    places = written(met.select("uid", "doc_id", "at", "start", "stop", "digest", "first"), "copies")
-    inner = places.where("uid = first").groupBy("digest").agg(F.min("at").alias("first_at"), F.min("doc_id").alias("keeper"))
-    copies = places.join(inner, "digest").where("uid <> first or at <> first_at")
+    groups = chunks.groupBy(*same).agg(F.count(F.lit(1)).alias("n"), F.min("uid").alias("first"))
+    copied = groups.where("n > 1").select(*same, "first")
+    met = chunks.join(copied, same)
+    places = written(met.select("uid", "doc_id", "at", "start", "size", *same, "first"), "copies")
+    inner = places.where("uid = first").groupBy(*same).agg(F.min("at").alias("first_at"), F.min("doc_id").alias("keeper"))
+    copies = places.join(inner, same).where("uid <> first or at <> first_at")
     by_row = Window.partitionBy("uid").orderBy("at")
     runs = copies.withColumn("run", F.col("at") - F.row_number().over(by_row)).groupBy("uid", "run").agg(
-        F.min("doc_id").alias("doc_id"), F.min("start").alias("start"), F.max("stop").alias("stop"), F.count(F.lit(1)).cast("int").alias("chunks"),
+        F.min("doc_id").alias("doc_id"), F.min("start").alias("start"), F.max(F.col("start") + F.col("size")).alias("stop"), F.count(F.lit(1)).cast("int").alias("chunks"),
         F.min_by("keeper", "at").alias("keeper_id"), F.array_sort(F.collect_set("keeper")).alias("keeper_ids"),
     )
     return runs.where(F.col("stop") - F.col("start") >= least_run).select("doc_id", "uid", "start", "stop", "chunks", "keeper_id", "keeper_ids")
 
 
 def cut_out(docs: DataFrame, least_run: int = LEAST_RUN, **sizes) -> DataFrame:
-    """`docs` with repeated passages cut from `text`; rows and other columns stay as they are."""
-    found = repeated(docs, least_run, **sizes).groupBy(F.col("uid").alias("_uid")).agg(F.array_sort(F.collect_list(F.struct("start", "stop"))).alias("_cut"))
-    rows = docs.withColumn("_uid", F.monotonically_increasing_id()).join(found, "_uid", "left")
+    """`docs` with repeated passages cut from `text`; rows and other columns stay as they are, whatever their names."""
+    read, uid = numbered(docs)
+    cut = private(read, "cut")
+    found = repeated(read, least_run, uid=uid, **sizes).groupBy(F.col("uid").alias(uid)).agg(F.array_sort(F.collect_list(F.struct("start", "stop"))).alias(cut))
     data = F.col("text").cast("string").cast("binary")
     state = F.struct(F.lit(0).alias("at"), F.unhex(F.lit("")).alias("kept"))
-    joined = F.aggregate("_cut", state, lambda s, c: F.struct(c["stop"].alias("at"), F.concat(s["kept"], F.substring(data, s["at"] + 1, c["start"] - s["at"])).alias("kept")), lambda s: F.concat(s["kept"], F.substring(data, s["at"] + 1, F.octet_length(data))))
-    text = F.when(F.col("_cut").isNull(), F.col("text")).otherwise(F.decode(joined, "UTF-8"))
-    return rows.withColumn("text", text).drop("_uid", "_cut")
+    joined = F.aggregate(cut, state, lambda s, c: F.struct(c["stop"].alias("at"), F.concat(s["kept"], F.substring(data, s["at"] + 1, c["start"] - s["at"])).alias("kept")), lambda s: F.concat(s["kept"], F.substring(data, s["at"] + 1, F.octet_length(data))))
+    text = F.when(F.col(cut).isNull(), F.col("text")).otherwise(F.decode(joined, "UTF-8"))
+    return read.join(found, uid, "left").withColumn("text", text).select(*(F.col(f"`{c}`") for c in docs.columns))
