@@ -15,13 +15,15 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from .workspace import written
+from .workspace import numbered, private, written
 
 BUCKETS = 1024
 #: A cut is good when it misses the wanted quantile by less than this share of the node's bytes.
 TOLERANCE = 0.0002
 #: Rows that one task numbers.
 ROWS_A_TASK = 8192
+#: Leaves of one tree that the driver holds; more shards are cut by trees inside each leaf of the first.
+MOST_LEAVES = 256
 
 
 @dataclass
@@ -52,12 +54,12 @@ def by_number(nodes: list[Node], value) -> Column:
     return F.element_at(F.create_map(*(x for n in nodes for x in (F.lit(n.number), value(n)))), F.col("node"))
 
 
-def metadata(docs: DataFrame, dimensions: dict[str, Column]) -> DataFrame:
-    """uid, size, text_crc32, tie and one long a dimension (nulls first); values are halved, so that differences fit."""
+def metadata(docs: DataFrame, dimensions: dict[str, Column], uid: str | None = None) -> DataFrame:
+    """uid (that column, or the row's number in this reading), size, text_crc32, tie and one long a dimension (nulls first); values are halved, so that differences fit."""
     text = F.coalesce(F.col("text").cast("string"), F.lit(""))
-    uid = F.monotonically_increasing_id()
+    number = F.col(uid) if uid else F.monotonically_increasing_id()
     named = [F.coalesce(F.shiftright(value.cast("long"), 1), F.lit(-(1 << 62))).alias(f"d_{name}") for name, value in dimensions.items()]
-    read = docs.select(F.col("doc_id").cast("long").alias("doc_id"), uid.alias("uid"), (F.octet_length(text) + 1).cast("long").alias("size"), F.crc32(text.cast("binary")).alias("text_crc32"), *named)
+    read = docs.select(F.col("doc_id").cast("long").alias("doc_id"), number.alias("uid"), (F.octet_length(text) + 1).cast("long").alias("size"), F.crc32(text.cast("binary")).alias("text_crc32"), *named)
     return read.withColumn("tie", F.shiftright(F.xxhash64("doc_id", "uid"), 2))
 
 
@@ -70,20 +72,22 @@ def default_dimensions(docs: DataFrame) -> dict[str, Column]:
     return have | {"length": F.octet_length(F.coalesce(F.col("text").cast("string"), F.lit("")))}
 
 
-def grow(rows: DataFrame, names: list[str], shards: int) -> Node:
-    """The tree over `rows` (columns of metadata())."""
+def grow(rows: DataFrame, names: list[str], shards: int, stop: int = 1) -> Node:
+    """The tree over `rows` (columns of metadata()), with leaves of up to `stop` shards.
+
+    A node's widest dimension is the one of the largest standard deviation in units of the whole range, among those that vary.
+    """
     root = Node(shards, 0, 1)
     whole: dict[str, int] = {}
-    while pending := [n for n in root.leaves() if n.shards > 1]:
+    while pending := [n for n in root.leaves() if n.shards > stop]:
         placed = rows.withColumn("node", root.route("number"))
-        spread = [f(name).alias(f"{kind}_{name}") for name in names for kind, f in (("lo", F.min), ("hi", F.max))]
+        spread = [f(name).alias(f"{kind}_{name}") for name in names for kind, f in (("lo", F.min), ("hi", F.max), ("sd", F.stddev_pop))]
         seen = {r["node"]: r.asDict() for r in placed.groupBy("node").agg(F.sum("size").alias("bytes"), F.min("tie").alias("lo_tie"), F.max("tie").alias("hi_tie"), *spread).collect()}  # a row a node
         whole = whole or {n: seen[1][f"hi_{n}"] - seen[1][f"lo_{n}"] for n in names if seen}
         for node in pending:
             node.stats = s = seen.get(node.number, {})
-            wide = {n: (s[f"hi_{n}"] - s[f"lo_{n}"]) / max(1, whole[n]) for n in names} if s else {}
-            best = max(wide, key=wide.get, default="tie")
-            node.dimension = best if wide.get(best) else "tie"
+            wide = {n: (s[f"sd_{n}"] or 0.0) / whole[n] for n in names if s and s[f"hi_{n}"] > s[f"lo_{n}"]}
+            node.dimension = max(wide, key=wide.get, default="tie")
             node.stats["range"] = (s[f"lo_{node.dimension}"], s[f"hi_{node.dimension}"]) if s else (0, 0)
         _cut(placed, [n for n in pending if n.stats.get("bytes")])
         for node in pending:
@@ -93,6 +97,23 @@ def grow(rows: DataFrame, names: list[str], shards: int) -> Node:
     return root
 
 
+def allotted(rows: DataFrame, names: list[str], shards: int, most: int = MOST_LEAVES) -> DataFrame:
+    """`rows` with the shard (from 0) that each belongs to.
+
+    The driver holds a tree of at most `most` leaves with its histograms. With more shards, the rows of each
+    leaf are written and cut in turn by a tree of their own.
+    """
+    if shards <= most:
+        return rows.withColumn("shard", grow(rows, names, shards).route("first").cast("int"))
+    root = grow(rows, names, shards, -(-shards // most))
+    parted = written(rows.withColumn("leaf", root.route("first").cast("int")).repartition("leaf"), "leaves", "leaf")
+    out = None
+    for leaf in root.leaves():
+        inner = written(allotted(parted.where(F.col("leaf") == leaf.first).drop("leaf"), names, leaf.shards, most).withColumn("shard", (F.col("shard") + leaf.first).cast("int")), "leaf")
+        out = inner if out is None else out.unionByName(inner)
+    return out
+
+
 def _long(value: int) -> Column:
     return F.lit(value).cast("long")
 
@@ -142,32 +163,38 @@ def _cut(placed: DataFrame, nodes: list[Node]) -> None:
         open_nodes = still
 
 
-def shard(docs: DataFrame, shards: int | None = None, target_bytes: int | None = None, dimensions: dict[str, Column] | None = None) -> DataFrame:
+def shard(docs: DataFrame, shards: int | None = None, target_bytes: int | None = None, dimensions: dict[str, Column] | None = None, uid: str | None = None, most_leaves: int = MOST_LEAVES) -> DataFrame:
     """One row for each row of `docs` (doc_id, text, and what the dimensions name).
 
-    Returns doc_id, uid, size (UTF-8 bytes of the text plus 1; null text: 1), text_crc32, shard, slot.
-    `shards` leaves, or as many as give `target_bytes` each. Bytes of shards are equal but for a
-    row and TOLERANCE of each split. slot counts from 0 without gaps in each shard. Null metadata
-    come first in their dimension. Rows with equal or null doc_ids are rows of their own. No rows: no rows.
+    Returns doc_id, uid (that column, or the row's number in this reading), size (UTF-8 bytes of the text
+    plus 1; null text: 1), text_crc32, shard, slot. `shards` leaves, or as many as give `target_bytes`
+    each. Bytes of shards are equal but for a row and TOLERANCE of each split. slot counts from 0
+    without gaps in each shard. Null metadata come first in their dimension. Rows with equal or null
+    doc_ids are rows of their own. No rows: no rows.
     """
     dimensions = dimensions or default_dimensions(docs)
-    rows = written(metadata(docs, dimensions), "metadata")
+    rows = written(metadata(docs, dimensions, uid), "metadata")
     total = rows.agg(F.sum("size"), F.count(F.lit(1))).first()
     shards = shards or max(1, -(-int(total[0] or 0) // (target_bytes or 1 << 28)))
-    root = grow(rows, [f"d_{n}" for n in dimensions], shards) if total[1] else Node(1, 0, 1)
     per = max(1, -(-total[1] // (shards * ROWS_A_TASK)))
-    placed = rows.select("doc_id", "uid", "size", "text_crc32", root.route("first").cast("int").alias("shard"), F.pmod(F.xxhash64("uid"), F.lit(per)).cast("int").alias("sub"))
+    cut = allotted(rows, [f"d_{n}" for n in dimensions], shards, most_leaves) if total[1] else rows.withColumn("shard", F.lit(0))
+    placed = cut.select("doc_id", "uid", "size", "text_crc32", "shard", F.pmod(F.xxhash64("uid"), F.lit(per)).cast("int").alias("sub"))
     counts = placed.groupBy("shard", "sub").agg(F.count(F.lit(1)).alias("n"))
     first = F.coalesce(F.sum("n").over(Window.partitionBy("shard").orderBy("sub").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
     offsets = counts.select("shard", "sub", first.alias("base"))
-    numbered = placed.withColumn("within", F.row_number().over(Window.partitionBy("shard", "sub").orderBy("doc_id", "uid")) - 1)
-    return numbered.join(offsets, ["shard", "sub"]).select("doc_id", "uid", "size", "text_crc32", "shard", (F.col("base") + F.col("within")).alias("slot"))
+    within = F.row_number().over(Window.partitionBy("shard", "sub").orderBy("doc_id", "uid")) - 1
+    return placed.withColumn("within", within).join(offsets, ["shard", "sub"]).select("doc_id", "uid", "size", "text_crc32", "shard", (F.col("base") + F.col("within")).alias("slot"))
 
 
 def write_shards(docs: DataFrame, path: str, shards: int | None = None, target_bytes: int | None = None) -> None:
-    """The rows of `docs` with all their columns, in a folder for each shard, in slot order."""
-    places = shard(docs, shards, target_bytes).select(F.col("uid").alias("_uid"), "shard", "slot")
-    read = docs.withColumn("_uid", F.monotonically_increasing_id())
-    joined = read.join(places, "_uid").drop("_uid")
-    spread = F.pmod(F.xxhash64("slot"), F.lit(8))  # several tasks write a shard
-    joined.repartition("shard", spread).sortWithinPartitions("shard", "slot").write.partitionBy("shard").parquet(path)
+    """The rows of `docs` with all their columns, whatever their names, in a folder for each shard, in slot order.
+
+    The folders are named after a column `shard` that readers get back (`_shard` where `docs` has one already).
+    """
+    read, uid = numbered(docs)
+    taken = {c.lower() for c in docs.columns}
+    name, slot = "shard" if "shard" not in taken else private(read, "shard"), private(read, "slot")
+    places = shard(read, shards, target_bytes, default_dimensions(docs), uid).select(F.col("uid").alias(uid), F.col("shard").alias(name), F.col("slot").alias(slot))
+    joined = read.join(places, uid).drop(uid)
+    spread = F.pmod(F.xxhash64(slot), F.lit(8))  # several tasks write a shard
+    joined.repartition(F.col(name), spread).sortWithinPartitions(name, slot).drop(slot).write.partitionBy(name).parquet(path)
