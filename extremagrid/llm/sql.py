@@ -28,16 +28,15 @@ q AS (SELECT page_id, html, coalesce({low.format("regexp_extract(rest, '^([^/?#]
 j AS (SELECT page_id, html, host, path, {rule} AS rule, {said} AS said FROM q),
 e AS (SELECT source, target, count(*) AS weight FROM (SELECT host AS source, {low.format(f"unnest(regexp_extract_all(html, {_quoted(urlfilter.LINK)}, 1))")} AS target FROM j) WHERE source <> '' AND source <> target GROUP BY ALL),
 v AS (SELECT host, count(*) AS n, count(*) FILTER (said = 'allow') AS allowed, count(*) FILTER (said = 'block') AS blocked FROM j WHERE host <> '' GROUP BY host)"""]
-    keep = 1 - urlfilter.DAMPING
-    for name, source, target, votes in (("t", "source", "target", "allowed"), ("d", "target", "source", "blocked")):
-        steps.append(f"{name}s AS (SELECT {source} AS source, {target} AS target, weight / sum(weight) OVER (PARTITION BY {source}) AS share FROM e)")
-        steps.append(f"{name}_seed AS (SELECT host, 1.0::DOUBLE AS rank FROM v WHERE {votes} > n * {urlfilter.SEED_SHARE})")
-        steps.append(f"{name}0 AS (SELECT host, rank FROM {name}_seed)")
-        for k in range(urlfilter.ROUNDS):
-            steps.append(f"{name}{k + 1} AS (SELECT host, sum(rank) AS rank FROM (SELECT s.target AS host, r.rank * s.share * {urlfilter.DAMPING} AS rank FROM {name}s s JOIN {name}{k} r ON r.host = s.source UNION ALL SELECT host, rank * {keep} FROM {name}_seed) GROUP BY host)")
-    last = urlfilter.ROUNDS
-    return "WITH " + ",\n".join(s.strip() for s in steps) + f"""
-SELECT page_id, j.host, path, rule, coalesce(said, CASE WHEN coalesce(d{last}.rank, 0) > coalesce(t{last}.rank, 0) AND coalesce(d{last}.rank, 0) >= {urlfilter.LEAST_DISTRUST * keep} THEN 'block' ELSE 'allow' END) AS verdict
+    steps.append("s AS (SELECT source, target, weight / sum(weight) OVER (PARTITION BY source) AS share FROM e)")
+    steps.append(f"good AS (SELECT host FROM v WHERE allowed > n * {urlfilter.SEED_SHARE}), bad AS (SELECT host FROM v WHERE blocked > n * {urlfilter.SEED_SHARE})")
+    steps.append("t0 AS (SELECT host, 1.0::DOUBLE AS rank FROM good), d0 AS (SELECT host, 1.0::DOUBLE AS rank FROM bad), free AS (SELECT * FROM s WHERE source NOT IN (SELECT host FROM bad))")
+    last = urlfilter.rounds_needed()
+    for k in range(last):  # both as fixed points: what stays at the seeds, and what comes from neighbours
+        steps.append(f"t{k + 1} AS MATERIALIZED (SELECT host, sum(rank) AS rank FROM (SELECT s.target AS host, r.rank * s.share * {urlfilter.DAMPING} AS rank FROM s JOIN t{k} r ON r.host = s.source UNION ALL SELECT host, 1.0::DOUBLE FROM good) GROUP BY host)")
+        steps.append(f"d{k + 1} AS MATERIALIZED (SELECT host, sum(rank) AS rank FROM (SELECT f.source AS host, r.rank * f.share * {urlfilter.DAMPING} AS rank FROM free f JOIN d{k} r ON r.host = f.target UNION ALL SELECT host, 1.0::DOUBLE FROM bad) GROUP BY host)")
+    return "WITH " + ",\n".join(x.strip() for x in steps) + f"""
+SELECT page_id, j.host, path, rule, coalesce(said, CASE WHEN coalesce(d{last}.rank, 0) > coalesce(t{last}.rank, 0) * {1 - urlfilter.DAMPING} AND coalesce(d{last}.rank, 0) >= {urlfilter.LEAST_DISTRUST} THEN 'block' ELSE 'allow' END) AS verdict
 FROM j LEFT JOIN t{last} ON j.host = t{last}.host LEFT JOIN d{last} ON j.host = d{last}.host
 """
 
