@@ -11,6 +11,7 @@ from __future__ import annotations
 
 import bisect
 import math
+from collections import Counter
 from collections.abc import Iterator
 from dataclasses import dataclass
 
@@ -19,6 +20,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .workspace import written
+
 #: ASCII signs become spaces; A-Z are lower-cased before.
 SIGNS = bytes(c if c >= 128 or chr(c).isalnum() else 32 for c in range(256))
 #: Words of a passage, step to the next, most words of an item's part.
@@ -28,7 +31,7 @@ K1, B = 1.2, 0.75
 LEAST_SCORE, LEAST_OVERLAP, GRAM = 0.7, 0.8, 5
 #: Ranges of parts that have a bound of their own for each term; a block of a posting list is what lies in a range.
 RANGES = 64
-#: Items of one index: what a task holds has this bound; more items make more indexes, searched in turn.
+#: Items of one index: what the driver and a task hold has this bound; more items make more indexes, searched in turn, a reading of the texts for each.
 ITEMS_AN_INDEX = 5_000
 
 
@@ -66,28 +69,41 @@ class Index:
     items: list[tuple]
 
 
-def build_index(items: list[tuple]) -> Index:
-    """items: (item_id, text). Items without words have no parts."""
+def parts_of(text: str | None) -> list[list[bytes]]:
+    """An item's words in parts of up to PART; none without words."""
+    row = words(text)
+    return [row[at : at + PART] for at in range(0, len(row), PART)]
+
+
+@dataclass
+class Statistics:
+    """Of all items' parts: how many there are, their mean length, and how many hold a word."""
+
+    parts: int
+    mean: float
+    df: dict[bytes, int]
+
+
+def build_index(items: list[tuple], said: Statistics | None = None) -> Index:
+    """items: (item_id, text). Items without words have no parts. Statistics are those of all items, of which these
+    may be a slice; without them, the given items are all."""
     kept, parts, owner = [], [], []
     for item_id, text in items:
-        row = words(text)
-        if not row:
+        mine = parts_of(text)
+        if not mine:
             continue
         question, answer = question_and_answer(text)
         kept.append((item_id, frozenset(grams(words(question))), frozenset(grams(words(answer)))))
-        for at in range(0, len(row), PART):
-            parts.append(row[at : at + PART])
-            owner.append(len(kept) - 1)
-    counts = [{w: p.count(w) for w in set(p)} for p in parts]
-    df: dict[bytes, int] = {}
-    for c in counts:
-        for w in c:
-            df[w] = df.get(w, 0) + 1
-    n, mean = len(parts), sum(map(len, parts)) / max(1, len(parts))
-    terms = {w: k for k, w in enumerate(sorted(df))}
-    width = max(1, -(-n // RANGES))
+        parts += mine
+        owner += [len(kept) - 1] * len(mine)
+    counts = [Counter(p) for p in parts]
+    if said is None:
+        said = Statistics(len(parts), sum(map(len, parts)) / max(1, len(parts)), Counter(w for c in counts for w in c))
+    n, mean, df = said.parts, said.mean, said.df
+    terms = {w: k for k, w in enumerate(sorted({w for c in counts for w in c}))}
+    width = max(1, -(-len(parts) // RANGES))
     lists: list[tuple[list[int], list[float]]] = [([], []) for _ in terms]
-    maxima = np.zeros((len(terms) + 1, -(-n // width) if n else 1), np.float32)
+    maxima = np.zeros((len(terms) + 1, -(-len(parts) // width) if parts else 1), np.float32)
     for part, c in enumerate(counts):
         length = K1 * (1 - B + B * len(parts[part]) / mean)
         score = {w: math.log(1 + (n - df[w] + 0.5) / (df[w] + 0.5)) * tf * (K1 + 1) / (tf + length) for w, tf in c.items()}
@@ -190,18 +206,47 @@ def _inside(gram: bytes, row: list[bytes], start: int, reach: int) -> bool:
     return b" " + gram + b" " in b" " + b" ".join(row[max(0, start - reach) : start + PASSAGE + reach]) + b" "
 
 
-def indexes(benchmark: DataFrame, most: int = ITEMS_AN_INDEX) -> list[Index]:
-    """One index for each `most` items (item_id, text), in order of item_id."""
-    out, held = [], []
+def word_counts(benchmark: DataFrame) -> DataFrame:
+    """word, df (parts of all items that hold it), of one empty word for all parts, and total: their words."""
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            df, total = Counter(), 0
+            for text in batch.column("text").to_pylist():
+                for part in parts_of(text):
+                    df.update({b"", *part})
+                    total += len(part)
+            yield pa.RecordBatch.from_arrays([pa.array(list(df), pa.binary()), pa.array(list(df.values()), pa.int64()), pa.array([total if not w else 0 for w in df], pa.int64())], ["word", "df", "total"])
+
+    return benchmark.select(F.col("text").cast("string").alias("text")).mapInArrow(run, "word binary, df long, total long").groupBy("word").agg(F.sum("df").alias("df"), F.sum("total").alias("total"))
+
+
+def indexes(benchmark: DataFrame, most: int = ITEMS_AN_INDEX) -> Iterator[Index]:
+    """An index for each `most` items (item_id, text), in order of item_id; one at a time is held here.
+
+    All share the statistics of the whole of `benchmark`, so a score does not depend on `most`.
+    """
+    spark = benchmark.sparkSession
+    counted = written(word_counts(benchmark), "words")
+    whole = counted.where(F.col("word") == F.lit(b"")).first()
+    if whole is None:
+        return
+
+    def built(held: list[tuple]) -> Index:
+        mine = spark.createDataFrame([(bytearray(w),) for w in sorted({w for _, text in held for w in words(text)})], "word binary")
+        df = {bytes(r["word"]): r["df"] for r in counted.join(F.broadcast(mine), "word").select("word", "df").toLocalIterator()}  # words of `most` items
+        return build_index(held, Statistics(whole["df"], whole["total"] / whole["df"], df))
+
+    held: list[tuple] = []
     for r in benchmark.select("item_id", F.col("text").cast("string").alias("text")).where("text is not null").orderBy("item_id", "text").toLocalIterator():
         held.append((r.item_id, r.text))
         if len(held) == most:
-            out.append(build_index(held))
+            yield built(held)
             held = []
-    return out + ([build_index(held)] if held else [])
+    if held:
+        yield built(held)
 
 
-def contaminated(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
+def contaminated(docs: DataFrame, benchmark: DataFrame, most: int = ITEMS_AN_INDEX) -> DataFrame:
     """One row for each row of `docs` (doc_id, text) and test item that it holds.
 
     Returns doc_id, uid (the row's number in this reading), item_id, score, question_overlap,
@@ -214,7 +259,7 @@ def contaminated(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
     read = docs.select(F.monotonically_increasing_id().alias("uid"), F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").cast("binary").alias("text"))
     schema = "doc_id long, uid long, item_id long, score double, question_overlap double, answer_overlap double"
     out = spark.createDataFrame([], schema)
-    for index in indexes(benchmark):
+    for index in indexes(benchmark, most):
         held = spark.sparkContext.broadcast(index)  # of at most ITEMS_AN_INDEX items
 
         def run(batches: Iterator[pa.RecordBatch], held=held) -> Iterator[pa.RecordBatch]:
@@ -229,10 +274,13 @@ def contaminated(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
     return out
 
 
-def decontaminate(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
-    """The rows of `docs` that hold no test item, with all their columns; each text is searched where it lies."""
+def decontaminate(docs: DataFrame, benchmark: DataFrame, most: int = ITEMS_AN_INDEX) -> DataFrame:
+    """The rows of `docs` that hold no test item, with all their columns; each text is searched where it lies.
+
+    Null and empty texts hold nothing and stay, as do all rows where `benchmark` has no item with words.
+    """
     spark, out = docs.sparkSession, docs
-    for index in indexes(benchmark):
+    for index in indexes(benchmark, most):
         held = spark.sparkContext.broadcast(index)
 
         def run(batches: Iterator[pa.RecordBatch], held=held) -> Iterator[pa.RecordBatch]:
