@@ -1,8 +1,9 @@
 """Token ids of whole texts with a vocabulary file of the tokenizers library.
 
-The vocabularies used here split at white space before any merge, so the ids of a
-text are the ids of its space-separated words in a row. Each worker keeps the ids of
-the first words it meets, up to a bound; the library tokenizes every other word anew.
+A vocabulary that splits at white space before any merge and drops it gives a text the
+ids of its space-separated words in a row. Each worker keeps the ids of the first words
+it meets, up to a bound; the library tokenizes every other word anew. With any other
+vocabulary the library gets whole texts.
 """
 
 from __future__ import annotations
@@ -22,6 +23,9 @@ MOST_KEPT = 500_000
 #: can change beyond lower-casing, and the ASCII signs after it: two pre-tokens.
 PLAIN = re.compile(r"([A-Za-z\u00c0-\u00d6\u00d8-\u00f6\u00f8-\u00ff]+)([!-/:-@\[-`{-~]*)")
 
+#: Texts that tell whether a vocabulary gives a text the ids of its words.
+PROBES = ["ab cd", " ab", "ab ", "a  b", "a\tb\nc", "Ab, (cd) ef.", "x1 2y 33", "\u00e9t\u00e9 \u00fcber \u4e2d \u6587", "don't  stop", "\n\n ab\r\n"]
+
 _encoders: dict[str, "WordEncoder"] = {}
 
 
@@ -50,6 +54,8 @@ class WordEncoder(dict):
         if self.model is not None:
             parts = [t.id for w in ("abcde", ",", "fghij") for t in self.model.tokenize(w)]
             self.model = self.model if parts == sure else None
+        ids = lambda t: self.tokenizer.encode(t, add_special_tokens=False).ids
+        self.by_word = all(ids(t) == [i for w in t.split() for i in ids(w)] for t in PROBES)
 
     def __missing__(self, word: bytes) -> bytes:
         text = word.decode("utf-8", "replace")
@@ -69,6 +75,9 @@ class WordEncoder(dict):
         return found
 
     def encode(self, texts: list[bytes]) -> list[bytes]:
+        if not self.by_word:
+            found = self.tokenizer.encode_batch([t.decode("utf-8", "replace") for t in texts], add_special_tokens=False)
+            return [np.array(f.ids, self.dtype).tobytes() for f in found]
         ids_of = self.__getitem__
         return [b"".join(map(ids_of, t.split())) for t in texts]  # ASCII white space: always a border for the pre-tokenizer
 

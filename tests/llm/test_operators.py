@@ -284,9 +284,269 @@ def test_decontamination(spark, docs, empty):
 
 
 def test_toxicity(spark, docs, empty):
-    rows = [({b"calm", b"day"}, 0)] * 60 + [({b"idiot", b"day"}, 1)] * 20
-    model = toxicity.fit(rows)
-    assert model.severity(b"what an Idiot!") > toxicity.TOXIC_FROM > model.severity(b"a calm day") and model.thresholds == sorted(model.thresholds)
-    labels = spark.createDataFrame([(3, 1, 0), (4, 1, 0)], "doc_id long, quality int, toxic int")
-    nothing = toxicity.train(docs, labels)
-    assert toxicity.without_toxic(docs, nothing).count() == 9 and toxicity.score(empty, model).count() == 0
+    rows = [([b"calm", b"day"], 0, k % 4) for k in range(60)] + [([b"idiot", b"day"], 1, k % 4) for k in range(20)]
+    kept = [b"calm", b"idiot"]
+    model = toxicity.trained(rows, [kept] * 5, 2)
+    assert len(model.thresholds) == 1 and model.severity(b"what an Idiot!") > model.limit > model.severity(b"a calm day")
+    assert model.severity(b"") < model.limit and model.severity(b"day") < model.limit
+    one_kind = spark.createDataFrame([(3, 1, 0), (4, 1, 0), (None, 1, 1), (3, 1, None)], "doc_id long, quality int, toxic int")
+    for labels in (one_kind, one_kind.limit(0)):
+        nothing = toxicity.train(docs, labels)
+        assert toxicity.without_toxic(docs, nothing).count() == 9 and toxicity.score(empty, model).count() == 0
+    assert toxicity.without_toxic(docs, model).columns == docs.columns and toxicity.train(empty, one_kind).severity(b"x") < 1e-9
+
+
+def test_toxicity_gradient():
+    rng = np.random.default_rng(4)
+    rows = [sorted(rng.choice(6, 3, replace=False).tolist()) for _ in range(40)]
+    y = rng.integers(0, 4, 40)
+    params = rng.normal(0, 0.5, 6 + 3)
+    value, slope = toxicity.objective(params, rows, y, 6)
+    for k in range(len(params)):
+        step = np.zeros(len(params))
+        step[k] = 1e-5
+        by_hand = (toxicity.objective(params + step, rows, y, 6)[0] - toxicity.objective(params - step, rows, y, 6)[0]) / 2e-5
+        assert abs(by_hand - slope[k]) < 1e-3 * max(1, abs(slope[k]))
+    # the likelihood by its definition
+    t = params[6] + np.concatenate([[0], np.cumsum(np.exp(params[7:]))])
+    said = 0.0
+    for r, g in zip(rows, y):
+        above = [1.0, *(1 / (1 + np.exp(x - sum(params[f] for f in r))) for x in t), 0.0]
+        said -= np.log(above[g] - above[g + 1])
+    assert abs(said + toxicity.RIDGE / 2 * (params[:6] ** 2).sum() - value) < 1e-9
+
+
+def test_toxicity_learns_graded_labels(spark):
+    """Three grades from words of two strengths; unseen texts get the grade of their strongest words."""
+    rng = np.random.default_rng(8)
+    filler = [f"w{k}" for k in range(60)]
+
+    def text(grade):
+        words = rng.choice(filler, 12).tolist()
+        return " ".join(words + [[], ["dull"], ["dull", "vile"]][grade])
+
+    grades = rng.choice(3, 600, p=[0.6, 0.25, 0.15]).tolist()
+    docs = spark.createDataFrame([(k, text(g)) for k, g in enumerate(grades)], "doc_id long, text string")
+    labels = spark.createDataFrame([(k, g) for k, g in enumerate(grades)] * 2, "doc_id long, toxic int")
+    model = toxicity.train(docs, labels)
+    assert len(model.thresholds) == 2 and model.thresholds == sorted(model.thresholds) and set(model.weights) == {b"dull", b"vile"}
+    assert [model.grade(model.severity(x)) for x in (b"w1 w2", b"w1 dull", b"dull vile w3")] == [0, 1, 2]
+    assert model.severity(b"w1") < model.limit < model.severity(b"dull")
+
+
+def test_toxicity_on_held_out_labels(spark):
+    """Half of the labels of a given table train; the other half judges."""
+    docs, labels = (spark.read.parquet(f"/root/testdata/sf0.01/{n}.parquet") for n in ("documents", "labels"))
+    mine = labels.where("xxhash64(doc_id) % 2 = 0")
+    model = toxicity.train(docs, mine)
+    judged = toxicity.score(docs, model).withColumnRenamed("toxic", "said").join(labels.join(mine.select("doc_id"), "doc_id", "left_anti"), "doc_id").select("said", "toxic").collect()
+    hits = sum(r.said for r in judged if r.toxic)
+    assert hits >= 0.5 * sum(r.toxic for r in judged)  # recall; few labels show few words
+    assert sum(r.said for r in judged) - hits <= 0.02 * len(judged)
+
+
+def test_packing_keeps_every_id(docs):
+    pieces = packing.pack(docs, default_vocabulary(), group_bytes=1 << 20).collect()
+    whole = {}
+    for p in pieces:
+        whole.setdefault((p.doc_id, p.doc_tokens), []).append((p.start, np.frombuffer(p.ids, "<u4").tolist()))
+    want = {}
+    for r in docs.collect():
+        ids = ids_of(r.text)
+        want.setdefault((r.doc_id, len(ids)), []).extend([ids])
+    assert set(whole) == set(want)
+    for key, parts in whole.items():
+        copies = want[key]  # equal texts: their pieces may be cut differently, so ids are counted by place
+        seen = Counter((start + k, x) for start, ids in parts for k, x in enumerate(ids))
+        assert seen == Counter((k, x) for ids in copies for k, x in enumerate(ids))
+
+
+def test_packing_pads_little(spark):
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
+    row = packing.padding(packing.pack(docs, default_vocabulary())).first()
+    assert row.padding <= 0.01 * row.ids
+
+
+def test_fingerprint_by_definition():
+    from xxhash import xxh64
+
+    for text in ("", " \t\n", "One", "a B c", "a b c d a b c d", WORDS, "\u00c9t\u00e9 \u00a0 x y\x0bz", "k " * 70000):
+        words = [w for w in "".join(chr(ord(c) + 32) if "A" <= c <= "Z" else c for c in text).replace("\t", " ").replace("\n", " ").replace("\x0b", " ").replace("\x0c", " ").replace("\r", " ").split(" ") if w]
+        shingles = [" ".join(words[k : k + 3]) for k in range(max(1, len(words) - 2))] if words else []
+        counts = Counter()
+        hashes = Counter(xxh64(s.encode(), seed=42).intdigest() for s in shingles)
+        for h, n in hashes.items():
+            for b in range(64):
+                counts[b] += n * (h >> b & 1)
+        assert simhash.fingerprint(text.encode()) == sum(1 << b for b in range(64) if 2 * counts[b] > len(shingles))
+
+
+def plain_chunks(data):
+    """Borders by a rolling hash that takes byte by byte, by its definition."""
+    ends, last = [], 0
+    n = len(data)
+    while last < n:
+        end = last + 1
+        while end < n:
+            h = sum(int(substring.GEAR[data[end - 1 - k]]) << k for k in range(16) if end - 1 - k >= 0) & 0xFFFFFFFF
+            marked = h >> (16 - substring.BITS) & ((1 << substring.BITS) - 1) == 0
+            if end - last >= substring.LEAST and marked or end - last >= substring.MOST:
+                break
+            end += 1
+        while end < n and data[end] & 0xC0 == 0x80:
+            end += 1
+        ends.append(end)
+        last = end
+    return ends
+
+
+def test_substring_against_a_plain_version(spark):
+    rng = np.random.default_rng(16)
+    signs = list("abcdefghij \u00e9\u00fc\u4e2d")
+    prose = lambda n: "".join(rng.choice(signs, n))
+    shared = [prose(400), prose(150), prose(300)]
+    texts = [prose(200) + shared[0] + prose(90), shared[1] + prose(300) + shared[0][40:] + shared[2], prose(500), shared[2], "", "ab" * 400, prose(60) + "ab" * 500]
+    rows = spark.createDataFrame([(10 + k, t) for k, t in enumerate(texts)], "doc_id long, text string").coalesce(1)
+    where, places = {}, {}
+    for k, t in enumerate(texts):
+        data, last = t.encode(), 0
+        for at, end in enumerate(plain_chunks(data)):
+            places[k, at] = (last, end, data[last:end])
+            where.setdefault(data[last:end], []).append((k, at))
+            last = end
+    want, at = set(), {}
+    for (k, j), (start, stop, chunk) in sorted(places.items()):
+        if where[chunk][0] == (k, j):
+            continue
+        begun = at.pop((k, j), start)
+        if (k, j + 1) in places and where[places[k, j + 1][2]][0] != (k, j + 1):
+            at[k, j + 1] = begun
+        elif stop - begun >= substring.LEAST_RUN:
+            want.add((10 + k, begun, stop))
+    assert {(r.doc_id, r.start, r.stop) for r in substring.repeated(rows).collect()} == want and len(want) >= 4
+    cut = {r.doc_id: r.text for r in substring.cut_out(rows).collect()}
+    for k, t in enumerate(texts):
+        left, last = b"", 0
+        for _, start, stop in sorted(w for w in want if w[0] == 10 + k):
+            left, last = left + t.encode()[last:start], stop
+        assert cut[10 + k] == (left + t.encode()[last:]).decode()
+
+
+def test_one_reading_of_shuffled_documents(spark, tmp_path):
+    """After an exchange, with a wide column and names like the operators' own, no row is lost."""
+    rng = np.random.default_rng(9)
+    rows = [(k, f"text {int(rng.integers(0, 300))} " + " ".join(f"q{x}" for x in range(int(rng.integers(6, 9)))), "w" * 3000, -k, "c", k % 3, "n") for k in range(1200)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, wide string, _uid long, _cut string, shard int, __uid string").repartition(16, "wide", "doc_id")
+    old = {k: spark.conf.get(k) for k in ("spark.sql.adaptive.advisoryPartitionSizeInBytes", "spark.sql.shuffle.partitions")}
+    spark.conf.set("spark.sql.adaptive.advisoryPartitionSizeInBytes", "100k")
+    spark.conf.set("spark.sql.shuffle.partitions", "16")
+    try:
+        best = {}
+        for r in rows:
+            best[r[1]] = max(best.get(r[1], -1), r[0])
+        kept = exactdedup.deduplicate(docs).collect()
+        assert sorted(r.doc_id for r in kept) == sorted(best.values()) and kept[0].asDict().keys() == {"doc_id", "text", "wide", "_uid", "_cut", "shard", "__uid"}
+        assert all(r._uid == -r.doc_id and len(r.wide) == 3000 for r in kept)
+        prints = {}
+        for r in rows:
+            prints.setdefault(simhash.wide_fingerprint(r[1].encode()), []).append(r[0])
+        near = simhash.deduplicate(docs)
+        names = sorted(prints)
+        bits = [(k, *np.frombuffer(p, "<i8").tolist()) for k, p in enumerate(names)]
+        groups = {}
+        for k, low in enumerate(brute_roots(bits)):
+            groups.setdefault(low, []).extend(prints[names[k]])
+        assert sorted(r.doc_id for r in near.collect()) == sorted(min(g) for g in groups.values())
+        assert substring.cut_out(docs).count() == 1200 and substring.cut_out(docs).columns == docs.columns
+        sharding.write_shards(docs, str(tmp_path / "s"), 4)
+        back = spark.read.parquet(str(tmp_path / "s"))
+        assert sorted(r.doc_id for r in back.select("doc_id").collect()) == list(range(1200)) and back.select("_shard").distinct().count() == 4
+    finally:
+        for k, v in old.items():
+            spark.conf.set(k, v)
+
+
+def test_sharding_cuts_at_weighted_medians(spark):
+    """Each split against the plain weighted quantile of the same dimension, and trees in the leaves of a tree."""
+    rng = np.random.default_rng(3)
+    many = spark.createDataFrame([(int(k), "x" * int(n)) for k, n in zip(rng.integers(0, 10**6, 4000), rng.integers(1, 400, 4000))], "doc_id long, text string")
+    rows = sharding.shard(many, 2, dimensions={"doc_id": many["doc_id"]}).collect()
+    total, run = sum(r.size for r in rows), 0
+    for r in sorted(rows, key=lambda r: (r.doc_id, r.shard)):
+        if run + r.size / 2 < total / 2 - 400:
+            assert r.shard == 0
+        elif run > total / 2 + 400:
+            assert r.shard == 1
+        run += r.size
+    for most in (256, 4):
+        got = sharding.shard(many, 16, most_leaves=most).collect()
+        sizes, slots = Counter(), {}
+        for r in got:
+            sizes[r.shard] += r.size
+            slots.setdefault(r.shard, []).append(r.slot)
+        assert len(got) == 4000 and set(sizes) == set(range(16)) and max(sizes.values()) - min(sizes.values()) < 2500
+        assert all(sorted(s) == list(range(len(s))) for s in slots.values())
+    assert sharding.shard(many, target_bytes=total // 5, most_leaves=2).select("shard").distinct().count() == 6
+
+
+def test_distrust_does_not_thin_out(spark):
+    """Many hosts that link to one blocked host are all blocked; one link among ten blocks nobody."""
+    rows = [(0, "http://bad.net/", "")] + [(k, f"http://h{k}.info/", '<a href="http://bad.net/">') for k in range(1, 13)]
+    rows += [(20, "http://big.info/", " ".join(f'<a href="http://n{k}.info/">' for k in range(9)) + '<a href="http://bad.net/">'), (21, "http://far.info/", '<a href="http://h1.info/">')]
+    pages = spark.createDataFrame(rows + [(None, "http://h1.info/" + "p" * 50000, None), (None, None, None)], "page_id long, url string, html string")
+    got = {r.host: r.verdict for r in urlfilter.filter_urls(pages).collect()}
+    assert all(got[f"h{k}.info"] == "block" for k in range(1, 13)) and got["big.info"] == "allow" and got["far.info"] == "block" and got[""] == "allow"
+
+
+def test_trust_matches_linear_equations_and_sql(spark):
+    import duckdb
+
+    from extremagrid.llm.sql import URLS_SQL
+
+    rng = np.random.default_rng(2)
+    hosts = [f"h{k}.info" for k in range(30)] + [f"b{k}.net" for k in range(4)] + ["example.net", "c.org"]
+    rows = []
+    for k in range(160):
+        html = " ".join(f'<a href="https://{hosts[int(j)]}/x">' for j in rng.integers(0, len(hosts), rng.integers(0, 5)))
+        rows.append((k, f"http://{hosts[int(rng.integers(0, len(hosts)))]}/{'en/' if k % 3 else 'fr/'}{k}", html))
+    pages = spark.createDataFrame(rows * 2, "page_id long, url string, html string").selectExpr("*", "1 as host", "'x' as trust", "2.0 as rank")
+    shares = urlfilter.shares_of(urlfilter.host_edges(pages.selectExpr("regexp_extract(url, '//([^/]+)', 1) as host", "html")))
+    matrix = np.zeros((len(hosts), len(hosts)))
+    for r in shares.collect():
+        matrix[hosts.index(r.source), hosts.index(r.target)] = r.share
+    seeds = np.array([h.startswith("h1") for h in hosts], float)
+    told = spark.createDataFrame([(h, 1.0) for h, s in zip(hosts, seeds) if s], "host string, mass double")
+    want = np.linalg.solve(np.eye(len(hosts)) - urlfilter.DAMPING * matrix.T, seeds) * (1 - urlfilter.DAMPING)
+    rank = {r.host: r.rank for r in urlfilter.propagate(shares, told).collect()}
+    assert np.allclose([rank.get(h, 0) for h in hosts], want, atol=1e-4)
+    free = matrix * (1 - seeds)[:, None]
+    want = np.linalg.solve(np.eye(len(hosts)) - urlfilter.DAMPING * free, seeds)
+    rank = {r.host: r.rank for r in urlfilter.suspicion(shares, told.select("host")).collect()}
+    assert np.allclose([rank.get(h, 0) for h in hosts], want, atol=1e-4)
+    table = pages.select("page_id", "url", "html").toPandas()  # noqa: F841  (read by DuckDB)
+    db = duckdb.connect()
+    db.register("pages", table)
+    want = Counter(db.execute(f"SELECT page_id, host, path, rule, verdict FROM ({URLS_SQL})").fetchall())
+    got = Counter(tuple(r) for r in urlfilter.filter_urls(pages).collect())
+    assert got == want and len({v[4] for v in got}) == 2
+
+
+def test_any_vocabulary(spark):
+    """A vocabulary that keeps white space gets whole texts."""
+    from extremagrid import _tokenizer_assets
+    from tokenizers import Tokenizer
+
+    from extremagrid.llm.tokens import WordEncoder
+
+    path = _tokenizer_assets.path("byte_bpe_50k.json")
+    texts = ["A  b c\n d", "", " x", WORDS]
+    plain = Tokenizer.from_file(path)
+    coder = WordEncoder(path)
+    assert not coder.by_word and WordEncoder(default_vocabulary()).by_word
+    assert [np.frombuffer(x, coder.dtype).tolist() for x in coder.encode([t.encode() for t in texts])] == [plain.encode(t, add_special_tokens=False).ids for t in texts]
+
+
+def test_leaks_do_not_depend_on_slices(spark):
+    docs, bench = (spark.read.parquet(f"/root/testdata/sf0.001/{n}.parquet") for n in ("documents", "benchmark"))
+    found = [sorted((r.doc_id, r.item_id, round(r.score, 6)) for r in decontaminate.contaminated(docs, bench, most).collect()) for most in (5000, 7)]
+    assert found[0] == found[1] and found[0]
