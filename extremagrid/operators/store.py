@@ -1,7 +1,8 @@
 """Tiles: the encoded raster as a table of one row a tile, with an index of extremes.
 
-The crown (levels above tiles) is a chain of aggregates over the index. A uniform tile has
-no blobs but always a row, so that a search for 0 finds absent cells too.
+The crown (levels above tiles) is a chain of aggregates over the index, and stands in a table
+of its own beside the tiles, so that searches go down from it. A uniform tile has no blobs but
+always a row, so that a search for 0 finds absent cells too.
 """
 
 from __future__ import annotations
@@ -14,11 +15,15 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..plans.schedule import Fanouts, _div
+from ..shared import fresh_path
 from .tree import Codec, ExtremaTree, encode, sequences
 
 TILE = "tile_path long, tile_row long, tile_col long, vmin long, vmax long, vmin_real long, vmax_real long, n_cells long, shape binary, maxgap binary, mingap binary, starts array<long>, ones array<long>"
 INDEX = ["tile_path", "tile_row", "tile_col", "vmin", "vmax", "vmin_real", "vmax_real", "n_cells"]
 
+CROWN = "level int, path long, vmin long, vmax long, vmin_real long, vmax_real long, n_cells long"
+#: Cells that a task packs before they move.
+PACK_CELLS = 1 << 18
 #: About 100 MB a file at a byte or two a cell and 256 cells a side.
 TILES_PER_FILE = 1024
 
@@ -49,8 +54,15 @@ class Spec:
 
 @dataclass(frozen=True)
 class Store:
+    """Tiles, and the crown's table where the store has been written (else it is aggregated anew for each use)."""
+
     spec: Spec
     tiles: DataFrame
+    above: DataFrame | None = None
+
+    @property
+    def crown(self) -> DataFrame:
+        return crown(self) if self.above is None else self.above
 
     @property
     def index(self) -> DataFrame:
@@ -62,44 +74,81 @@ def spec_of(rows: int, cols: int, fanouts: Fanouts, tile_side: int = 256, codec:
     return Spec(rows, cols, *fanouts.tile(tile_side), codec or Codec(), pad)
 
 
-def fill(table: pa.Table, side: int, height: int, width: int, pad: str = "zero") -> np.ndarray:
-    """The tile's square from its cells (r, c inside the tile, value)."""
+def fill(r: np.ndarray, c: np.ndarray, value: np.ndarray, side: int, height: int, width: int, pad: str = "zero") -> np.ndarray:
+    """The tile's square from its cells (r, c inside the tile). Of cells at one place, the greatest value counts."""
     out = np.zeros((side, side), np.int64)
-    keep = np.asarray(table.column("r").to_numpy()) >= 0
-    out[table.column("r").to_numpy()[keep], table.column("c").to_numpy()[keep]] = table.column("value").to_numpy()[keep]
+    order = np.argsort(value, kind="stable")
+    out[r[order], c[order]] = value[order]
     if pad == "edge":  # repeat the last real row and column
         out[:, width:] = out[:, width - 1 : width]
         out[height:, :] = out[height - 1 : height, :]
     return out
 
 
-def _in_tiles(cells: DataFrame, spec: Spec) -> DataFrame:
-    """tile_row, tile_col, r, c, value, and a mark (r = -1) for every tile that meets the extents."""
+def in_tiles(cells: DataFrame, spec: Spec) -> DataFrame:
+    """tile_row, tile_col, at, value: cells packed into a row for each task and tile (places and values as bytes).
+
+    Every tile that meets the extents has a row, so that tiles without cells are there too.
+    """
     s = spec.side
-    spark = cells.sparkSession
     down, across = -(-spec.rows // s), -(-spec.cols // s)
     row, col = F.col("row").cast("long"), F.col("col").cast("long")
-    inside = cells.where((row >= 0) & (row < spec.rows) & (col >= 0) & (col < spec.cols))
-    keyed = inside.select(_div(row, s).alias("tile_row"), _div(col, s).alias("tile_col"), F.pmod(row, F.lit(s)).cast("int").alias("r"), F.pmod(col, F.lit(s)).cast("int").alias("c"), F.coalesce(F.col("value").cast("long"), F.lit(0)).alias("value"))
-    marks = spark.range(down * across).select(_div(F.col("id"), across).alias("tile_row"), F.pmod("id", F.lit(across)).alias("tile_col"), F.lit(-1).alias("r"), F.lit(-1).alias("c"), F.lit(0).cast("long").alias("value"))
-    return keyed.unionByName(marks)
+    inside = cells.where((row >= 0) & (row < spec.rows) & (col >= 0) & (col < spec.cols)).select(row.alias("row"), col.alias("col"), F.coalesce(F.col("value").cast("long"), F.lit(0)).alias("value"))
+
+    def packed(held: list[pa.RecordBatch]) -> pa.RecordBatch:
+        row, col, value = (np.concatenate([b.column(c).to_numpy() for b in held]) for c in ("row", "col", "value"))
+        tile = row // s * across + col // s
+        order = np.argsort(tile, kind="stable")
+        tile, at, value = tile[order], (row % s * s + col % s)[order].astype("<u4"), value[order]
+        ends = [*(np.flatnonzero(np.diff(tile)) + 1).tolist(), len(tile)]
+        starts = [0, *ends[:-1]]
+        keys = tile[starts]
+        blobs = ([x[a:b].tobytes() for a, b in zip(starts, ends)] for x in (at, value))
+        return pa.RecordBatch.from_arrays([pa.array(keys // across), pa.array(keys % across), *(pa.array(b, pa.binary()) for b in blobs)], ["tile_row", "tile_col", "at", "value"])
+
+    def run(batches):
+        held, n = [], 0
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            held.append(batch)
+            n += batch.num_rows
+            if n >= PACK_CELLS:
+                yield packed(held)
+                held, n = [], 0
+        if n:
+            yield packed(held)
+
+    marks = cells.sparkSession.range(down * across).select(_div(F.col("id"), across).alias("tile_row"), F.pmod("id", F.lit(across)).alias("tile_col"), F.unhex(F.lit("")).alias("at"), F.unhex(F.lit("")).alias("value"))
+    return inside.mapInArrow(run, "tile_row long, tile_col long, at binary, value binary").unionByName(marks)
+
+
+def matrix_of(table: pa.Table, spec: Spec) -> tuple[np.ndarray, int, int, int, int]:
+    """A tile's square from its rows of in_tiles(), its place, and how much of it is real."""
+    s = spec.side
+    tr, tc = table.column("tile_row")[0].as_py(), table.column("tile_col")[0].as_py()
+    height, width = min(s, spec.rows - tr * s), min(s, spec.cols - tc * s)
+    at = np.frombuffer(b"".join(table.column("at").to_pylist()), "<u4").astype(np.int64)
+    value = np.frombuffer(b"".join(table.column("value").to_pylist()), "<i8")
+    return fill(at // s, at % s, value, s, height, width, spec.pad), tr, tc, height, width
 
 
 def encode_tiles(cells: DataFrame, spec: Spec) -> Store:
-    """Encode cells (row, col, value; absent or null: 0; negative values as they are) with one exchange by tile."""
+    """Encode cells (row, col, value; absent or null: 0; negative values as they are) with one exchange by tile.
+
+    Cells move packed. Of several cells at one place, the greatest value counts. Values may differ by less than 2^63.
+    """
     s = spec.side
 
     def run(table: pa.Table) -> pa.Table:
-        tr, tc = table.column("tile_row")[0].as_py(), table.column("tile_col")[0].as_py()
-        height, width = min(s, spec.rows - tr * s), min(s, spec.cols - tc * s)
-        matrix = fill(table, s, height, width, spec.pad)
+        matrix, tr, tc, height, width = matrix_of(table, spec)
         q = sequences(matrix, spec.tile.levels, spec.codec.min_base)
         real = matrix[:height, :width]
         shape, maxgap, mingap = encode(q, spec.codec)
         row = {"tile_path": 0, "tile_row": tr, "tile_col": tc, "vmin": q["vmin"], "vmax": q["vmax"], "vmin_real": int(real.min()), "vmax_real": int(real.max()), "n_cells": height * width, "shape": shape, "maxgap": maxgap, "mingap": mingap, "starts": q["starts"], "ones": q["ones"]}
         return pa.Table.from_pylist([row], schema=_arrow_schema())
 
-    done = _in_tiles(cells, spec).groupBy("tile_row", "tile_col").applyInArrow(run, TILE)
+    done = in_tiles(cells, spec).groupBy("tile_row", "tile_col").applyInArrow(run, TILE)
     return Store(spec, done.withColumn("tile_path", spec.path(F.col("tile_row") * s, F.col("tile_col") * s)))
 
 
@@ -113,28 +162,44 @@ def tree_of(row: dict, spec: Spec) -> ExtremaTree:
 
 
 def write(store: Store, path: str) -> None:
-    """Sorted by path, so that files hold neighbours and statistics prune.
+    """Tiles (path/tiles) sorted by path, so that files hold neighbours and statistics prune, and the crown (path/crown).
 
     Files of TILES_PER_FILE tiles; a small raster gets a file for each core, so that walks run side by side.
     """
-    tiles, cores = -(-store.spec.rows // store.spec.side) * -(-store.spec.cols // store.spec.side), store.tiles.sparkSession.sparkContext.defaultParallelism
-    store.tiles.repartitionByRange(max(min(tiles, cores), tiles // TILES_PER_FILE), F.col("tile_path")).sortWithinPartitions("tile_path").write.mode("overwrite").parquet(path)
+    spark = store.tiles.sparkSession
+    tiles, cores = -(-store.spec.rows // store.spec.side) * -(-store.spec.cols // store.spec.side), spark.sparkContext.defaultParallelism
+    store.tiles.repartitionByRange(max(min(tiles, cores), tiles // TILES_PER_FILE), F.col("tile_path")).sortWithinPartitions("tile_path").write.mode("overwrite").parquet(f"{path}/tiles")
+    above = crown(Store(store.spec, spark.read.schema(TILE).parquet(f"{path}/tiles")))
+    above.coalesce(max(1, tiles // 1_000_000)).write.mode("overwrite").parquet(f"{path}/crown")
 
 
 def read(spark: SparkSession, path: str, spec: Spec) -> Store:
-    return Store(spec, spark.read.schema(TILE).parquet(path))
+    return Store(spec, spark.read.schema(TILE).parquet(f"{path}/tiles"), spark.read.schema(CROWN).parquet(f"{path}/crown"))
+
+
+def saved(store: Store, name: str = "store") -> Store:
+    """The store, written to the shared folder and read back."""
+    path = fresh_path(store.tiles.sparkSession, name)
+    write(store, path)
+    return read(store.tiles.sparkSession, path, store.spec)
 
 
 def upsert(store: Store, changed: DataFrame) -> Store:
     """The store with changed cells (row, col, value): only tiles that they touch are decoded and encoded anew."""
-    s = store.spec.side
+    keys, again = reencoded(store, changed)
+    return Store(store.spec, store.tiles.join(keys, ["tile_row", "tile_col"], "left_anti").unionByName(again))
+
+
+def reencoded(store: Store, changed: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """Keys of the tiles that changed cells (row, col, value) touch, and these tiles with the changes."""
+    s, spec = store.spec.side, store.spec
+    changed = changed.where((F.col("row") >= 0) & (F.col("row") < spec.rows) & (F.col("col") >= 0) & (F.col("col") < spec.cols))
     keys = changed.select(_div(F.col("row").cast("long"), s).alias("tile_row"), _div(F.col("col").cast("long"), s).alias("tile_col")).distinct()
     touched = Store(store.spec, store.tiles.join(keys, ["tile_row", "tile_col"], "left_semi"))
     old = decode(touched)
     fresh = changed.groupBy("row", "col").agg(F.max("value").alias("new"))
     cells = old.join(fresh, ["row", "col"], "full").select("row", "col", F.coalesce("new", "value").alias("value"))
-    again = encode_tiles(cells, store.spec).tiles.join(keys, ["tile_row", "tile_col"], "left_semi")
-    return Store(store.spec, store.tiles.join(keys, ["tile_row", "tile_col"], "left_anti").unionByName(again))
+    return keys, encode_tiles(cells, store.spec).tiles.join(keys, ["tile_row", "tile_col"], "left_semi")
 
 
 def decode(store: Store) -> DataFrame:
@@ -153,16 +218,20 @@ def decode(store: Store) -> DataFrame:
 
 
 def crown(store: Store) -> DataFrame:
-    """level (0: root), path, vmin, vmax of the blocks above tiles, padding included where the policy is zero."""
+    """Blocks above tiles: level (0: root), path, vmin, vmax (padding included), vmin_real, vmax_real, n_cells (of the extents).
+
+    The lowest level is the tiles' own roots. Each level is aggregated from the one below it.
+    """
     spec = store.spec
-    out, part, below = None, store.index.select("tile_path", "vmin", "vmax"), len(spec.crown.levels)
+    out, below = None, len(spec.crown.levels)
+    part = store.index.select("tile_path", "vmin", "vmax", "vmin_real", "vmax_real", "n_cells")
     for level in range(below, -1, -1):
         if level < below:
             k2 = spec.crown.levels[level] ** 2
-            agg = part.groupBy(_div(F.col("tile_path"), k2).alias("tile_path")).agg(F.min("vmin").alias("vmin"), F.max("vmax").alias("vmax"), F.count(F.lit(1)).alias("n"))
+            agg = part.groupBy(_div(F.col("tile_path"), k2).alias("tile_path")).agg(F.min("vmin").alias("vmin"), F.max("vmax").alias("vmax"), F.min("vmin_real").alias("vmin_real"), F.max("vmax_real").alias("vmax_real"), F.sum("n_cells").alias("n_cells"), F.count(F.lit(1)).alias("n"))
             short = F.col("n") < k2
-            part = agg.select("tile_path", F.when(short, F.least("vmin", F.lit(0))).otherwise(F.col("vmin")).alias("vmin"), F.when(short, F.greatest("vmax", F.lit(0))).otherwise(F.col("vmax")).alias("vmax"))
-        rows = part.select(F.lit(level).alias("level"), F.col("tile_path").alias("path"), "vmin", "vmax")
+            part = agg.select("tile_path", F.when(short, F.least("vmin", F.lit(0))).otherwise(F.col("vmin")).alias("vmin"), F.when(short, F.greatest("vmax", F.lit(0))).otherwise(F.col("vmax")).alias("vmax"), "vmin_real", "vmax_real", "n_cells")
+        rows = part.select(F.lit(level).alias("level"), F.col("tile_path").alias("path"), "vmin", "vmax", "vmin_real", "vmax_real", "n_cells")
         out = rows if out is None else out.unionByName(rows)
     return out
 

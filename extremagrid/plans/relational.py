@@ -21,10 +21,12 @@ def pyramid(cells: DataFrame, fanouts: Fanouts) -> DataFrame:
     """Present nodes: level, path, row0, col0, side, vmin, vmax, mixed. Absent cells and padding are 0.
 
     A node is present iff its parent is mixed, so children are made from mixed parents and meet the
-    aggregates of their level; levels are aggregated from one another, not from the cells.
+    aggregates of their level; levels are aggregated from one another, not from the cells. Cells that are
+    blocks themselves have columns lo and hi in place of value.
     """
     side = 1
-    at = cells.select(F.col("row").cast("long").alias("r"), F.col("col").cast("long").alias("c"), F.col("value").alias("lo"), F.col("value").alias("hi"), F.lit(1).cast("long").alias("n"))
+    low, high = ("lo", "hi") if "lo" in cells.columns else ("value", "value")
+    at = cells.select(F.col("row").cast("long").alias("r"), F.col("col").cast("long").alias("c"), F.col(low).alias("lo"), F.col(high).alias("hi"), F.lit(1).cast("long").alias("n"))
     levels = [at]
     for k in reversed(fanouts.levels):
         side *= k
@@ -53,7 +55,16 @@ def numbered(nodes: DataFrame) -> DataFrame:
     return pieces.withColumn("place", place).join(counts.select("level", "piece", before.alias("base")), ["level", "piece"]).withColumn("pos", (F.col("base") + F.col("place")).cast("long")).drop("piece", "place", "base")
 
 
-def _with_parent(nodes: DataFrame, fanouts: Fanouts) -> DataFrame:
+def ranked(values: DataFrame) -> DataFrame:
+    """value, rank (from 0) of distinct longs in `value`, by counts of pieces and then places inside them, as numbered()."""
+    pieces = values.where("value is not null").withColumn("piece", F.call_function("div", F.col("value"), F.lit(PIECE).cast("long")) - F.when(F.col("value") < 0, 1).otherwise(0))
+    counts = pieces.groupBy("piece").agg(F.count(F.lit(1)).alias("n"))
+    before = F.coalesce(F.sum("n").over(Window.orderBy("piece").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))  # a row for each piece
+    place = F.row_number().over(Window.partitionBy("piece").orderBy("value")) - 1
+    return pieces.withColumn("place", place).join(counts.select("piece", before.alias("base")), "piece").select("value", (F.col("base") + F.col("place")).cast("long").alias("rank"))
+
+
+def with_parent(nodes: DataFrame, fanouts: Fanouts) -> DataFrame:
     k2 = reduce(lambda acc, x: F.when(F.col("level") == x[0] + 1, F.lit(x[1] * x[1]).cast("long")).otherwise(acc), enumerate(fanouts.levels), F.lit(1).cast("long"))
     child = nodes.where("level > 0").withColumn("up", F.call_function("div", F.col("path"), k2))
     parent = nodes.select((F.col("level") + 1).alias("level"), F.col("path").alias("up"), F.col("vmin").alias("pmin"), F.col("vmax").alias("pmax"))
@@ -67,11 +78,11 @@ def shape_stream(nodes: DataFrame, fanouts: Fanouts) -> DataFrame:
 
 
 def maxgap_stream(nodes: DataFrame, fanouts: Fanouts) -> DataFrame:
-    return numbered(_with_parent(nodes, fanouts)).select("pos", (F.col("pmax") - F.col("vmax")).alias("v"))
+    return numbered(with_parent(nodes, fanouts)).select("pos", (F.col("pmax") - F.col("vmax")).alias("v"))
 
 
 def mingap_stream(nodes: DataFrame, fanouts: Fanouts, base: str = "parent") -> DataFrame:
-    inner = _with_parent(nodes, fanouts).where((F.col("level") < len(fanouts.levels)) & F.col("mixed"))
+    inner = with_parent(nodes, fanouts).where((F.col("level") < len(fanouts.levels)) & F.col("mixed"))
     gap = {"parent": F.col("vmin") - F.col("pmin"), "own": F.col("vmax") - F.col("vmin"), "own_minus_one": F.col("vmax") - F.col("vmin") - 1}[base]
     return numbered(inner).select("pos", gap.alias("v"))
 

@@ -4,9 +4,10 @@ from __future__ import annotations
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
-from pyspark.sql.window import Window
 
+from ..shared import written
 from ..sources.fields import Raster
+from .relational import ranked
 
 # A multiplier and an offset for each stream, and the modulus.
 A = [2654435761, 2246822519, 3266489917, 668265263, 374761393, 1597334677]
@@ -39,13 +40,13 @@ def windows(spark: SparkSession, raster: Raster, n: int, max_side: int | None =
     values = raster.cells.select("value").distinct()
     if cell_count < raster.rows * raster.cols:
         values = values.unionByName(spark.range(1).select(F.col("id").alias("value"))).distinct()
-    ranked = values.select("value", (F.row_number().over(Window.orderBy("value")) - 1).alias("rank"))
-    count = values.count()
+    order = written(ranked(values), "ranks")
+    count = order.count()
     base = spark.range(n).select("id", *(F.pmod(mix(k), F.lit(m)).alias(f"m{k}") for k, m in ((0, raster.rows), (2, raster.cols), (4, count), (5, count))), *(F.pmod(mix(k), F.lit(m)).alias(f"m{k}") for k, m in ((1, side_r or raster.rows), (3, side_c or raster.cols))))
     second = {1: F.least(F.col("m0") + F.col("m1"), F.lit(raster.rows - 1)) if side_r else F.col("m1"), 3: F.least(F.col("m2") + F.col("m3"), F.lit(raster.cols - 1)) if side_c else F.col("m3")}
     shaped = base.select(F.col("id").alias("qid"), F.least("m0", second[1]).alias("r1"), F.greatest("m0", second[1]).alias("r2"), F.least("m2", second[3]).alias("c1"), F.greatest("m2", second[3]).alias("c2"), F.least("m4", "m5").alias("k1"), F.greatest("m4", "m5").alias("k2"))
-    low = ranked.select(F.col("rank").cast("long").alias("k1"), F.col("value").alias("vb"))
-    high = ranked.select(F.col("rank").cast("long").alias("k2"), F.col("value").alias("ve"))
+    low = order.select(F.col("rank").alias("k1"), F.col("value").alias("vb"))
+    high = order.select(F.col("rank").alias("k2"), F.col("value").alias("ve"))
     return shaped.join(low, "k1").join(high, "k2").select("qid", "r1", "r2", "c1", "c2", "vb", "ve")
 
 
