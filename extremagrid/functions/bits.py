@@ -66,7 +66,7 @@ class RankedBits:
 
     def select1(self, j) -> np.ndarray:
         """Position of the j-th one, from 1."""
-        before = np.cumsum(np.bitwise_count(self.words).astype(np.int64))
+        before = self._before()[1:]
         j = np.asarray(j, np.int64)
         word = np.searchsorted(before, j)
         inner = np.unpackbits(self.words[word].reshape(-1, 1).view(np.uint8), axis=1, bitorder="little").cumsum(1)

@@ -1,32 +1,25 @@
-"""SQL functions over tiles: a UDTF that gives a tile's cells, and bit and code measures."""
+"""SQL functions over tiles: a table function that gives a tile's cells."""
 
 from __future__ import annotations
 
-import numpy as np
-import pandas as pd
 from pyspark.sql import SparkSession
 from pyspark.sql import functions as F
 
+from ..operators.store import Spec
 
-def register(spark: SparkSession, levels: tuple[int, ...], min_base: str = "parent") -> None:
-    """tile_cells(tile_row, tile_col, vmin, vmax, shape, maxgap, mingap, starts, ones) for LATERAL, and bit_width(x)."""
+
+def register(spark: SparkSession, spec: Spec, name: str = "tile_cells") -> None:
+    """Registers name(tile_row, tile_col, vmin, vmax, shape, maxgap, mingap, starts, ones), for LATERAL: a tile's cells in the extents."""
     from ..operators.tree import ExtremaTree
 
-    side = int(np.prod(levels)) if levels else 1
+    s = spec.side
 
-    @F.udtf(returnType="row long, col long, value long")
     class TileCells:
         def eval(self, tile_row: int, tile_col: int, vmin: int, vmax: int, shape: bytes, maxgap: bytes, mingap: bytes, starts: list, ones: list):
-            full = ExtremaTree(levels, vmin, vmax, shape, maxgap, mingap, starts or [], ones or [], min_base).decode()
-            for r in range(side):
-                for c in range(side):
-                    yield tile_row * side + r, tile_col * side + c, int(full[r, c])
-
-    @F.pandas_udf("long")
-    def bit_width(x: pd.Series) -> pd.Series:
-        from ..functions.splitcodes import bit_lengths
-
-        return pd.Series(bit_lengths(x.fillna(0).to_numpy(np.uint64)))
+            tree = ExtremaTree(spec.tile.levels, vmin, vmax, shape, maxgap, mingap, starts or [], ones or [], spec.codec.min_base)
+            real = tree.decode()[: max(0, spec.rows - tile_row * s), : max(0, spec.cols - tile_col * s)]
+            for r, line in enumerate(real.tolist(), tile_row * s):
+                for c, value in enumerate(line, tile_col * s):
+                    yield r, c, value
 
-    spark.udtf.register("tile_cells", TileCells)
-    spark.udf.register("bit_width", bit_width)
+    spark.udtf.register(name, F.udtf(TileCells, returnType="row long, col long, value long", useArrow=True))

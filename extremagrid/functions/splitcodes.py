@@ -117,6 +117,9 @@ class SplitCodes:
     def bits(self) -> int:
         return sum(w * c for w, c in zip(self.widths, self.counts)) + sum(m.n + m.extra_bits() for m in self.marks)
 
+    def byte_length(self) -> int:
+        return 8 + 8 * len(self.widths) + 8 * sum(len(words) for words in self.levels) + sum(m.byte_length() for m in self.marks)
+
     def to_bytes(self) -> bytes:
         head = np.array([self.n, len(self.widths), *self.widths, *self.counts], "<u4").tobytes()
         out = [head]

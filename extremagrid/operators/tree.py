@@ -134,23 +134,28 @@ class ExtremaTree:
         """Rectangles (r1, r2, c1, c2) of the cells in the window with values in [vb, ve]; they don't overlap."""
         return self.search_many(np.array([[r1, r2, c1, c2]], np.int64), np.array([vb]), np.array([ve]), counters)[1]
 
-    def search_many(self, boxes: np.ndarray, vb: np.ndarray, ve: np.ndarray, counters: dict | None = None, first: bool = False) -> tuple[np.ndarray, np.ndarray]:
+    def search_many(self, boxes: np.ndarray, vb: np.ndarray, ve: np.ndarray, counters: dict | None = None, first: bool = False, kinds: list | None = None) -> tuple[np.ndarray, np.ndarray]:
         """search() for many windows in one walk: the window's index and the rectangle of each find.
 
-        With `first`, a window's walk ends on the level of its first find.
+        With `first`, a window's walk ends on the level of its first find. `kinds` takes (is uniform, greatest value)
+        of the blocks found; `counters` the nodes visited, in all and as an array `by_window`.
         """
         r1, r2, c1, c2 = boxes.T
         asked = (r1 <= r2) & (c1 <= c2) & (vb <= ve) & (self.vmin <= ve) & (self.vmax >= vb)
         whole = asked & ((self.vmin >= vb) & (self.vmax <= ve) | self.flat)
         lanes, found = [np.flatnonzero(whole)], [boxes[whole]]
+        if kinds is not None:
+            kinds.append((np.full(len(lanes[0]), self.flat), np.full(len(lanes[0]), self.vmax)))
+        if counters is not None:
+            counters["by_window"] = np.zeros(len(boxes), np.int64)
         left = np.flatnonzero(asked & ~whole)
         # windows of so many cells at a time bound the front's memory
         area = np.cumsum((r2 - r1 + 1)[left] * (c2 - c1 + 1)[left])
         for part in np.split(left, np.flatnonzero(np.diff(area // FRONT_CELLS)) + 1):
-            self._walk(part, boxes, vb, ve, counters, first, lanes, found)
+            self._walk(part, boxes, vb, ve, counters, first, lanes, found, kinds)
         return np.concatenate(lanes), np.concatenate(found)
 
-    def _walk(self, lane: np.ndarray, boxes: np.ndarray, vb: np.ndarray, ve: np.ndarray, counters: dict | None, first: bool, lanes: list, found: list) -> None:
+    def _walk(self, lane: np.ndarray, boxes: np.ndarray, vb: np.ndarray, ve: np.ndarray, counters: dict | None, first: bool, lanes: list, found: list, kinds: list | None = None) -> None:
         n = len(lane)
         z, rows, cols = np.full(n, -1, np.int64), np.zeros(n, np.int64), np.zeros(n, np.int64)
         mx, mn = np.full(n, self.vmax, np.int64), np.full(n, self.vmin, np.int64)
@@ -169,6 +174,7 @@ class ExtremaTree:
             mx, mn, mixed = self._step(level + 1, z, mx[parent], mn[parent])
             if counters is not None:
                 counters["visited"] = counters.get("visited", 0) + len(z)
+                np.add.at(counters["by_window"], lane, 1)
             low, high = vb[lane], ve[lane]
             inside = (mn >= low) & (mx <= high)
             if inside.any():
@@ -177,36 +183,69 @@ class ExtremaTree:
                 lanes.append(own)
                 found.append(np.stack([np.maximum(ri, r1), np.minimum(ri + side - 1, r2), np.maximum(ci, c1), np.minimum(ci + side - 1, c2)], 1))
                 over[own] = first
+                if kinds is not None:
+                    kinds.append((~mixed[inside], mx[inside]))
             open_ = mixed & ~inside & (mn <= high) & (mx >= low) & ~over[lane]
             z, mx, mn, rows, cols, lane = z[open_], mx[open_], mn[open_], r[open_], c[open_], lane[open_]
 
+    def values_in(self, boxes: np.ndarray, vb: np.ndarray, ve: np.ndarray) -> tuple[np.ndarray, ...]:
+        """(window's index, row, column, value) of the cells in the windows with values in [vb, ve].
+
+        A uniform block found by the walk gives its value to all its cells; only cells of mixed blocks that lie
+        wholly in the range are looked up.
+        """
+        kinds: list = []
+        lane, found = self.search_many(boxes, vb, ve, kinds=kinds)
+        uniform, top = (np.concatenate(x) for x in zip(*kinds))
+        height, width = found[:, 1] - found[:, 0] + 1, found[:, 3] - found[:, 2] + 1
+        area = height * width
+        at = np.repeat(np.arange(len(found)), area)
+        inner = np.arange(len(at)) - np.repeat(np.cumsum(area) - area, area)
+        rows, cols = found[at, 0] + inner // width[at], found[at, 2] + inner % width[at]
+        value, open_ = top[at], ~uniform[at]
+        if open_.any():
+            code = rows[open_] * self.side + cols[open_]
+            if len(code) * 4 > self.side**2:  # so many repay reading the whole block
+                value[open_] = self.decode().ravel()[code]
+            else:
+                once, back = np.unique(code, return_inverse=True)
+                value[open_] = self.cells(once // self.side, once % self.side)[back]
+        return lane[at], rows, cols, value
+
     def extrema(self, r1: int, r2: int, c1: int, c2: int) -> tuple[int, int] | None:
-        """(min, max) of a window, going down only into border blocks that could improve them."""
+        """(min, max) of a window."""
         if r1 > r2 or c1 > c2:
             return None
+        low, high = self.extrema_many(np.array([[r1, r2, c1, c2]], np.int64))
+        return int(low[0]), int(high[0])
+
+    def extrema_many(self, boxes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Least and greatest values of many windows (none empty) in one walk, down only into border blocks that could improve them."""
+        n = len(boxes)
+        low, high = np.full(n, np.iinfo(np.int64).max), np.full(n, np.iinfo(np.int64).min)
         if self.flat:
-            return self.vmin, self.vmax
-        low, high = None, None
-        z = np.array([-1], np.int64)
-        mx, mn = np.array([self.vmax], np.int64), np.array([self.vmin], np.int64)
-        rows = cols = np.zeros(1, np.int64)
+            return np.full(n, self.vmin), np.full(n, self.vmax)
+        lane, z = np.arange(n), np.full(n, -1, np.int64)
+        mx, mn = np.full(n, self.vmax, np.int64), np.full(n, self.vmin, np.int64)
+        rows = cols = np.zeros(n, np.int64)
         side = self.side
         for level, k in enumerate(self.fanouts):
+            if not len(z):
+                break
             side //= k
-            first = np.repeat(self._first_child(z, level), k * k)
-            place = np.tile(np.arange(k * k), len(z))
             r, c = children(rows, cols, k)
-            meets = (r * side <= r2) & ((r + 1) * side > r1) & (c * side <= c2) & ((c + 1) * side > c1)
-            z, r, c = (first + place)[meets], r[meets], c[meets]
-            mx, mn, mixed = self._step(level + 1, z, np.repeat(mx, k * k)[meets], np.repeat(mn, k * k)[meets])
+            lane = np.repeat(lane, k * k)
+            r1, r2, c1, c2 = boxes[lane].T
+            meets = np.flatnonzero((r * side <= r2) & ((r + 1) * side > r1) & (c * side <= c2) & ((c + 1) * side > c1))
+            parent, place = np.divmod(meets, k * k)
+            z = self._first_child(z, level)[parent] + place
+            r, c, lane, r1, r2, c1, c2 = (x[meets] for x in (r, c, lane, r1, r2, c1, c2))
+            mx, mn, mixed = self._step(level + 1, z, mx[parent], mn[parent])
             whole = ~mixed | (r * side >= r1) & ((r + 1) * side - 1 <= r2) & (c * side >= c1) & ((c + 1) * side - 1 <= c2)
-            if whole.any():
-                low = int(mn[whole].min()) if low is None else min(low, int(mn[whole].min()))
-                high = int(mx[whole].max()) if high is None else max(high, int(mx[whole].max()))
-            open_ = ~whole & (True if low is None else (mn < low) | (mx > high))
-            z, mx, mn, rows, cols = z[open_], mx[open_], mn[open_], r[open_], c[open_]
-            if not len(z):
-                break
+            np.minimum.at(low, lane[whole], mn[whole])
+            np.maximum.at(high, lane[whole], mx[whole])
+            open_ = ~whole & ((mn < low[lane]) | (mx > high[lane]))
+            z, mx, mn, rows, cols, lane = z[open_], mx[open_], mn[open_], r[open_], c[open_], lane[open_]
         return low, high
 
     def exists(self, r1: int, r2: int, c1: int, c2: int, vb: int, ve: int) -> bool:
@@ -231,9 +270,13 @@ class ExtremaTree:
         return full
 
     def size_bits(self) -> dict[str, int]:
+        """Bits of each component; offsets and headers are what reading takes beside the sequences."""
+        offsets = 64 * (len(self.starts) + len(self.ones))
         if self.flat:
-            return {"shape": 0, "directory": 0, "maxima": 0, "minima": 0, "root": 128}
-        return {"shape": self.shape.n, "directory": self.shape.extra_bits(), "maxima": self.maxima.bits(), "minima": self.minima.bits(), "root": 128}
+            return {"shape": 0, "directory": 0, "maxima": 0, "minima": 0, "root": 128, "offsets": offsets, "headers": 0}
+        parts = {"shape": self.shape.n, "directory": self.shape.extra_bits(), "maxima": self.maxima.bits(), "minima": self.minima.bits()}
+        blobs = 8 * (self.shape.byte_length() + self.maxima.byte_length() + self.minima.byte_length())
+        return parts | {"root": 128, "offsets": offsets, "headers": blobs - sum(parts.values())}
 
 
 def encode(s: dict, codec: Codec) -> tuple[bytes | None, bytes | None, bytes | None]:
