@@ -1,7 +1,7 @@
 import numpy as np
 import pytest
 
-from extremagrid.baselines.structures import BinaryTree, DeflateTile, PlainTile, ThresholdForest, TwoColourTree, ValueCube, ZoneTile
+from extremagrid.baselines.structures import BinaryTree, DeflateTile, PlainTile, ThresholdForest, TwoColourTree, ValueCube, ZoneTile, from_bytes, to_bytes
 from extremagrid.functions.bits import RankedBits
 from extremagrid.functions.splitcodes import SplitCodes, histogram, slc_cost, slc_widths
 from extremagrid.operators import tree as tree_module
@@ -79,18 +79,109 @@ def test_split_codes():
     assert SplitCodes(np.zeros(0, np.uint64)).n == 0
 
 
-def test_baselines_agree():
-    rng = np.random.default_rng(3)
-    m = rng.integers(0, 6, (16, 16))
+def cells_in(found):
+    return [(r, c) for a, b, e, f in found for r in range(a, b + 1) for c in range(e, f + 1)]
+
+
+@pytest.mark.parametrize("top", [1, 6, 40])
+def test_baselines_agree(top):
+    """Every structure, also read back from bytes: all cells, and many windows at once, against brute force."""
+    rng = np.random.default_rng(top)
+    m = rng.integers(0, top, (16, 16))
+    m[:8, 4:] = m[0, 0]
     r, c = (x.ravel() for x in np.indices(m.shape))
-    own = ExtremaTree.build(m, (2,) * 4)
-    for s in (ThresholdForest(m, (2,) * 4), ValueCube(m), PlainTile(m), DeflateTile(m), ZoneTile(m)):
-        assert (s.cells(r, c) == own.cells(r, c)).all()
-        found = {tuple(x) for x in s.search(2, 9, 3, 14, 2, 4)}
-        assert found == {(a, b) for a in range(2, 10) for b in range(3, 15) if 2 <= m[a, b] <= 4}
+    boxes = np.sort(rng.integers(0, 16, (40, 2, 2)), axis=2).reshape(-1, 4)
+    vb = rng.integers(-1, top + 1, 40)
+    ve = vb + rng.integers(-1, top, 40)
+    for made in (ThresholdForest(m, (2,) * 4), ThresholdForest(m, (4, 2, 2)), ValueCube(m), PlainTile(m), DeflateTile(m), ZoneTile(m)):
+        for s in (made, type(made).of(from_bytes(to_bytes(made.arrays())))):
+            assert (s.cells(r, c) == m.ravel()).all() and s.size_bits() == made.size_bits()
+            lane, found = s.search_many(boxes, vb, ve)
+            for k, (r1, r2, c1, c2) in enumerate(boxes):
+                got = cells_in(found[lane == k])
+                assert len(got) == len(set(got)) and set(got) == {(a, b) for a in range(r1, r2 + 1) for b in range(c1, c2 + 1) if vb[k] <= m[a, b] <= ve[k]}
     ones = (m > 4).astype(int)
-    for s in (BinaryTree(ones, (2,) * 4), TwoColourTree(ones, (2,) * 4)):
+    for made in (BinaryTree(ones, (2,) * 4), TwoColourTree(ones, (2,) * 4), BinaryTree(ones, (4, 4)), TwoColourTree(ones, (2, 2, 4))):
+        s = type(made).of(from_bytes(to_bytes(made.arrays())))
         assert (s.cells(r, c) == ones.ravel()).all()
+        lane, found = s.search_many(boxes, np.ones(40), np.ones(40))
+        for k, (r1, r2, c1, c2) in enumerate(boxes):
+            assert sorted(cells_in(found[lane == k])) == [(a, b) for a in range(r1, r2 + 1) for b in range(c1, c2 + 1) if ones[a, b]]
+
+
+def test_refused_forest():
+    with pytest.raises(ValueError):
+        ThresholdForest(np.arange(256).reshape(16, 16), (2,) * 4, most=1000)
+
+
+def built_recursively(matrix, fanouts):
+    """The three sequences by recursion over one block after the other, level lists joined at the end."""
+    levels = [([], [], []) for _ in fanouts]
+
+    def block(r0, c0, side, depth):
+        part = matrix[r0 : r0 + side, c0 : c0 + side]
+        return int(part.max()), int(part.min())
+
+    todo = [(0, 0, len(matrix))]
+    for depth, k in enumerate(fanouts):
+        below, (bits, gaps, lows) = [], levels[depth]
+        for r0, c0, side in todo:
+            top, low = block(r0, c0, side, depth)
+            if top == low:
+                continue
+            step = side // k
+            for i in range(k):
+                for j in range(k):
+                    high, least = block(r0 + i * step, c0 + j * step, step, depth + 1)
+                    gaps.append(top - high)
+                    if depth + 1 < len(fanouts):
+                        bits.append(int(high != least))
+                        if high != least:
+                            lows.append(least - low)
+                            below.append((r0 + i * step, c0 + j * step, step))
+        todo = below
+    return [[x for level in levels for x in level[k]] for k in range(3)]
+
+
+@pytest.mark.parametrize("fanouts", [(2,) * 4, (4, 2, 2), (4, 4), (2, 8)])
+def test_sequences_against_recursion(fanouts):
+    rng = np.random.default_rng(7)
+    for density in (0.02, 0.3, 1.0):
+        m = rng.integers(0, 9, (16, 16)) * (rng.random((16, 16)) < density)
+        s = sequences(m, fanouts)
+        assert [s["shape"].tolist(), s["maxima"].tolist(), s["minima"].tolist()] == built_recursively(m, fanouts)
+
+
+@pytest.mark.parametrize("k,h", [(2, 4), (4, 2)])
+def test_closed_forms_of_lengths(k, h):
+    """A uniform block has no sequences; one whose cells all differ has all nodes."""
+    side = k**h
+    for m in (np.zeros((side, side), np.int64), np.full((side, side), 7)):
+        s = sequences(m, (k,) * h)
+        assert not len(s["shape"]) and not len(s["maxima"]) and not len(s["minima"])
+    s = sequences(np.random.default_rng(1).permutation(side * side).reshape(side, side), (k,) * h)
+    every = (k ** (2 * h + 2) - k**2) // (k**2 - 1)
+    assert len(s["maxima"]) == every and len(s["shape"]) == every - side * side == len(s["minima"])
+
+
+@pytest.mark.parametrize("base", ["parent", "own", "own_minus_one"])
+def test_values_and_extremes_of_many_windows(base):
+    rng = np.random.default_rng(12)
+    m = rng.integers(-5, 6, (16, 16)) * (rng.random((16, 16)) < 0.5)
+    m[8:, :8] = 3
+    for fanouts in ((2,) * 4, (4, 4)):
+        tree = ExtremaTree.build(m, fanouts, Codec(min_base=base))
+        boxes = np.sort(rng.integers(0, 16, (50, 2, 2)), axis=2).reshape(-1, 4)
+        vb = rng.integers(-6, 6, 50)
+        vb[:5], ve = np.iinfo(np.int64).min, vb + rng.integers(0, 6, 50)
+        ve[:5] = np.iinfo(np.int64).max
+        lane, row, col, value = tree.values_in(boxes, vb, ve)
+        low, high = tree.extrema_many(boxes)
+        for k, (r1, r2, c1, c2) in enumerate(boxes):
+            part = m[r1 : r2 + 1, c1 : c2 + 1]
+            want = [(a, b, m[a, b]) for a in range(r1, r2 + 1) for b in range(c1, c2 + 1) if vb[k] <= m[a, b] <= ve[k]]
+            assert sorted(zip(row[lane == k], col[lane == k], value[lane == k])) == want
+            assert (low[k], high[k]) == (part.min(), part.max())
 
 
 @pytest.mark.parametrize("fanouts", [(2, 2, 2, 2), (4, 2, 2), (16,)])
