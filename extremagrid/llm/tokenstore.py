@@ -31,26 +31,49 @@ from .tokens import encoded
 MEAN, LEAST, MOST = 256, 64, 1024
 
 
-def rolling(values: np.ndarray) -> np.ndarray:
-    """Gear hash over a window of 32 ids: mixed ids, shifted by one bit a step and added."""
+#: Ids that the rolling hash covers.
+SPAN = 32
+
+
+def mixed(values: np.ndarray) -> np.ndarray:
     h = values.astype(np.uint32) * np.uint32(2654435761)
     h ^= h >> np.uint32(15)
     h *= np.uint32(2246822519)
     h ^= h >> np.uint32(13)
+    return h
+
+
+def rolling(h: np.ndarray) -> np.ndarray:
+    """Gear hash over a window of SPAN mixed ids: shifted by one bit a step and added."""
     for step in (1, 2, 4, 8, 16):
         older = h.copy()
         h[step:] += older[:-step] << np.uint32(step)
     return h
 
 
-def cuts(values: np.ndarray, mean: int = MEAN, least: int = LEAST, most: int = MOST) -> list[int]:
-    """The ends of the chunks of a non-empty row of ids."""
-    n = len(values)
+def marks_of(rows: list[np.ndarray], mean: int = MEAN) -> list[np.ndarray]:
+    """For each row of ids, the places after ids where the rolling hash allows a border.
+
+    All rows are hashed at once, with SPAN zeros between them, so that none sees another's ids.
+    """
+    lengths = np.array([len(r) for r in rows], np.int64)
+    starts = np.cumsum(lengths + SPAN) - lengths
+    flat = np.zeros(int((lengths + SPAN).sum()), np.uint32)
+    row_of = np.repeat(np.arange(len(rows)), lengths)
+    inner = np.arange(len(row_of)) - np.repeat(np.cumsum(lengths) - lengths, lengths)
+    at = starts[row_of] + inner
+    if len(at):
+        flat[at] = mixed(np.concatenate(rows))
+    found = np.flatnonzero(rolling(flat)[at] >> np.uint32(32 - (mean.bit_length() - 1)) == 0)
+    return np.split(inner[found] + 1, np.searchsorted(row_of[found], np.arange(1, len(rows))))
+
+
+def cuts(n: int, marks: np.ndarray, least: int = LEAST, most: int = MOST) -> list[int]:
+    """The ends of the chunks of a non-empty row of n ids with these marks."""
     if n <= least:
         return [n]
-    marks = (np.flatnonzero(rolling(values) >> np.uint32(32 - (mean.bit_length() - 1)) == 0) + 1).tolist()
     ends, last = [], 0
-    for mark in [*marks, n]:
+    for mark in [*marks.tolist(), n]:
         while mark - last > most:
             last += most
             ends.append(last)
@@ -109,15 +132,15 @@ def _cut_documents(vocabulary: str, end_id: int):
         for part, rows in encoded(batches, vocabulary, end_id):
             columns: list[list] = [[], [], [], [], []]
             met: set[bytes] = set()
-            for doc_id, ids in zip(part.column("doc_id").to_pylist(), rows):
-                last, digests = 0, []
-                for end in cuts(ids):
-                    data = ids[last:end].astype("<u4").tobytes()
-                    digest = hashlib.sha256(data).digest()
+            for doc_id, ids, marks in zip(part.column("doc_id").to_pylist(), rows, marks_of(rows)):
+                last, digests, width = 0, [], ids.itemsize
+                wide, own = memoryview(ids.astype("<u4").tobytes()), ids.tobytes()
+                for end in cuts(len(ids), marks):
+                    digest = hashlib.sha256(wide[4 * last : 4 * end]).digest()
                     digests.append(digest)
                     if digest not in met:
                         met.add(digest)
-                        for column, value in zip(columns, ("chunks", digest, None, end - last, ids[last:end].tobytes())):
+                        for column, value in zip(columns, ("chunks", digest, None, end - last, own[width * last : width * end])):
                             column.append(value)
                     last = end
                 for column, value in zip(columns, ("recipes", merkle(digests), doc_id, len(ids), b"".join(digests))):

@@ -232,7 +232,7 @@ def train(docs: DataFrame, labels: DataFrame, most: int = MOST_ROWS) -> Model:
                 have, all_ = (sum((F.col(f"c{p * grades + g}") for p in parts for g in range(least, grades)), F.lit(0)) for least in (k, 0))
                 tests.append((all_ > 0) & (_evidence(have, all_, share) >= needed))
         clear.append(F.coalesce(F.greatest(*tests, F.lit(False)) if tests else F.lit(False), F.lit(False)))
-    told = seen.select("feature", F.array(*clear).alias("kept")).where(F.exists("kept", lambda k: k)).orderBy("feature").collect()  # what a bounded sample tells apart
+    told = sorted(seen.select("feature", F.array(*clear).alias("kept")).where(F.exists("kept", lambda k: k)).collect(), key=lambda r: bytes(r["feature"]))  # what a bounded sample tells apart
     kept = [[bytes(r["feature"]) for r in told if r["kept"][k]] for k in range(1 + FOLDS)]
     every = [bytes(r["feature"]) for r in told]
     index = {f: k for k, f in enumerate(every)}
@@ -242,8 +242,9 @@ def train(docs: DataFrame, labels: DataFrame, most: int = MOST_ROWS) -> Model:
             held = [[index[f] for f in found.split() if f in index] for found in batch.column("features").to_pylist()]
             yield pa.RecordBatch.from_arrays([pa.array(held, pa.list_(pa.int32())), batch.column("grade"), batch.column("part")], ["held", "grade", "part"])
 
-    rows = sample.mapInArrow(reduced, "held array<int>, grade int, part int").orderBy("part", "grade", "held").collect()  # at most `most` rows
-    return trained([([every[k] for k in r["held"]], r["grade"], r["part"]) for r in rows], kept, grades)
+    rows = sample.mapInArrow(reduced, "held array<int>, grade int, part int").collect()  # at most `most` rows
+    rows = sorted((r["part"], r["grade"], r["held"]) for r in rows)
+    return trained([([every[k] for k in held], grade, part) for part, grade, held in rows], kept, grades)
 
 
 def score(docs: DataFrame, model: Model) -> DataFrame:

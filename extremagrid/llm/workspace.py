@@ -2,38 +2,12 @@
 
 from __future__ import annotations
 
-import tempfile
-import uuid
-
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-_own: dict[str, str] = {}
-
-
-def shared_dir(spark: SparkSession) -> str:
-    """spark.checkpoint.dir of the session; where it is unset, a temporary folder, if all runs on one machine."""
-    named = spark.sparkContext.getConf().get("spark.checkpoint.dir")
-    if named:
-        return named
-    master, app = spark.sparkContext.master, spark.sparkContext.applicationId
-    if master != "local" and not master.startswith("local["):
-        raise ValueError("spark.checkpoint.dir must name a folder that all executors share")
-    if app not in _own:
-        _own[app] = "file://" + tempfile.mkdtemp(prefix="extremagrid-")
-    return _own[app]
-
-
-def fresh_path(spark: SparkSession, name: str) -> str:
-    return f"{shared_dir(spark).rstrip('/')}/extremagrid/{uuid.uuid4().hex}/{name}"
-
+from ..shared import fresh_path, shared_dir, written
 
-def written(frame: DataFrame, name: str, *by: str) -> DataFrame:
-    """The same rows, read back from a table in the shared folder (parted by columns, if named): lineage ends here."""
-    spark = frame.sparkSession
-    path = fresh_path(spark, name)
-    (frame.write.partitionBy(*by) if by else frame.write).parquet(path)
-    return spark.read.schema(frame.schema).parquet(path)
+__all__ = ["delete", "fresh_path", "numbered", "private", "shared_dir", "written"]
 
 
 def private(frame: DataFrame, name: str) -> str:

@@ -197,6 +197,37 @@ def test_near_recall_holds_with_size(spark, alone):
     assert all(got[k] in (k, want[k]) for k in range(len(rows)))
 
 
+def test_near_recall_of_true_pairs():
+    """Pairs of a given table whose five-word shingles have a Jaccard similarity of 0.8 or more, found by an exact join:
+    how many the fingerprints keep, and how many share a sampled block at widths for 10^6 and 10^9 rows."""
+    import pyarrow.parquet as pq
+
+    table = pq.read_table("/root/testdata/sf0.1/documents.parquet", columns=["text"]).column("text").to_pylist()
+    texts = sorted({" ".join((t or "").translate(str.maketrans("ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz")).split()) for t in table} - {""})
+    sets = []
+    for t in texts:
+        w = t.split()
+        sets.append({hash(" ".join(w[k : k + 5])) for k in range(max(1, len(w) - 4))})
+    df = Counter(g for s in sets for g in s)
+    pairs, index = set(), {}
+    for k, s in enumerate(sets):  # two sets at 0.8 share one of the rarest fifth of each
+        rare = sorted(s, key=lambda g: (df[g], g))[: len(s) - -(-8 * len(s) // 10) + 1]
+        for j in {j for g in rare for j in index.get(g, ())}:
+            if len(s & sets[j]) >= 0.8 * len(s | sets[j]):
+                pairs.add((j, k))
+        for g in rare:
+            index.setdefault(g, []).append(k)
+    prints = {k: int.from_bytes(simhash.wide_fingerprint(texts[k].encode())) for pair in pairs for k in pair}
+    differ = [prints[a] ^ prints[b] for a, b in pairs]
+    assert len(differ) >= 40
+    near = [d for d in differ if d.bit_count() <= simhash.WIDE_DISTANCE]
+    for rows in (10**6, 10**9):
+        width = simhash.search_width(rows)
+        masks = [sum(1 << int(b) for b in np.random.default_rng([simhash.SEED, k]).choice(128, width, replace=False)) for k in range(simhash.samples_needed(width))]
+        found = sum(any(not d & m for m in masks) for d in near)
+        assert found >= 0.98 * len(near) and found >= 0.9 * len(differ)
+
+
 def test_near_crowded_blocks_miss_no_pair(spark):
     """Texts of one template, all in one block: groups as by all pairs, though cut into tiles, with chains first and without."""
     rng = np.random.default_rng(12)
