@@ -99,10 +99,11 @@ def repeated(docs: DataFrame, least_run: int = LEAST_RUN, bits: int = BITS, leas
     same = ["digest", "mark"]
     # a digest's rows are counted before they move; only digests with copies go on
     groups = chunks.groupBy(*same).agg(F.count(F.lit(1)).alias("n"), F.min("uid").alias("first"))
-    copied = groups.where("n > 1").select(*same, "first")
+    # both sides of the joins come straight from an exchange, so that adaptive execution can split a chunk that a third of all texts hold
+    copied = written(groups.where("n > 1").select(*same, "first"), "copied")
     met = chunks.join(copied, same)
     places = written(met.select("uid", "doc_id", "at", "start", "size", *same, "first"), "copies")
-    inner = places.where("uid = first").groupBy(*same).agg(F.min("at").alias("first_at"), F.min("doc_id").alias("keeper"))
+    inner = written(places.where("uid = first").groupBy(*same).agg(F.min("at").alias("first_at"), F.min("doc_id").alias("keeper")), "keepers")
     copies = places.join(inner, same).where("uid <> first or at <> first_at")
     by_row = Window.partitionBy("uid").orderBy("at")
     runs = copies.withColumn("run", F.col("at") - F.row_number().over(by_row)).groupBy("uid", "run").agg(
