@@ -145,3 +145,49 @@ class SplitCodes:
                 self.marks.append(mark)
                 at += mark.byte_length()
         return self
+
+
+#: Stands first in the bytes of LevelCodes; no code stream is so long.
+BY_LEVEL = 0xFFFFFFFF
+
+
+class LevelCodes:
+    """Split-level codes of a sequence in consecutive parts (a tree's levels), each with widths of its own."""
+
+    def __init__(self, parts: list[SplitCodes]):
+        self.parts = parts
+        self.starts = np.concatenate([[0], np.cumsum([p.n for p in parts])]).astype(np.int64)
+        self.n = int(self.starts[-1])
+
+    def get(self, at: np.ndarray) -> np.ndarray:
+        """The numbers at these positions."""
+        at = np.asarray(at, np.int64)
+        out, part = np.zeros(len(at), np.int64), np.searchsorted(self.starts, at, "right") - 1
+        for k in np.unique(part).tolist():
+            here = part == k
+            out[here] = self.parts[k].get(at[here] - self.starts[k])
+        return out
+
+    def decode(self) -> np.ndarray:
+        return np.concatenate([p.decode() for p in self.parts]) if self.parts else np.zeros(0, np.int64)
+
+    def bits(self) -> int:
+        return sum(p.bits() for p in self.parts)
+
+    def byte_length(self) -> int:
+        return 8 + 4 * len(self.parts) + sum(p.byte_length() for p in self.parts)
+
+    def to_bytes(self) -> bytes:
+        blobs = [p.to_bytes() for p in self.parts]
+        return np.array([BY_LEVEL, len(blobs), *map(len, blobs)], "<u4").tobytes() + b"".join(blobs)
+
+    @classmethod
+    def from_bytes(cls, data: bytes) -> "LevelCodes":
+        count = int(np.frombuffer(data, "<u4", 1, 4)[0])
+        ends = 8 + 4 * count + np.concatenate([[0], np.cumsum(np.frombuffer(data, "<u4", count, 8).astype(np.int64))])
+        return cls([SplitCodes.from_bytes(data[a:b]) for a, b in zip(ends[:-1].tolist(), ends[1:].tolist())])
+
+
+def codes_of(data: bytes) -> "SplitCodes | LevelCodes":
+    """The codes in these bytes, whichever they are."""
+    return (LevelCodes if np.frombuffer(data, "<u4", 1)[0] == BY_LEVEL else SplitCodes).from_bytes(data)

@@ -124,12 +124,12 @@ def _quotient(a: Column, b: Column) -> Column:
     return F.call_function("div", a, b)
 
 
-def descend(store: Store, windows: DataFrame, trace: bool = False) -> DataFrame:
+def descend(store: Store, windows: DataFrame, trace: bool = False, inside: bool = False) -> DataFrame:
     """Blocks of the crown and tiles at which a search ends, with its decision from extremes of real cells alone.
 
     Returns qid, bounds, level, br, bc (block's place in its level), vmin_real, vmax_real, decision: accept (all values
     are in the range) or open (a tile that must be walked); with trace, also drop (no value is) and open blocks above
-    tiles. A window starts on the lowest level whose blocks are as large as it is, so that it meets four of them at
+    tiles. With `inside`, a block is accepted if all its real cells lie in the window, or have one value. A window starts on the lowest level whose blocks are as large as it is, so that it meets four of them at
     most; below, only children of open blocks are met. Every level is one equi-join with the same table of the crown.
     """
     spec, sides = store.spec, _sides(store)
@@ -150,6 +150,10 @@ def descend(store: Store, windows: DataFrame, trace: bool = False) -> DataFrame:
         key = F.when(here, whole.path(F.col("br") * side, F.col("bc") * side, level))
         met = state.withColumn("key", key).join(nodes, (F.col("key") == F.col("path")) & (F.col("level") == F.col("on")), "left")
         said = F.when((F.col("hi") < F.col("vb")) | (F.col("lo") > F.col("ve")), "drop").when((F.col("lo") >= F.col("vb")) & (F.col("hi") <= F.col("ve")), "accept").otherwise("open")
+        if inside:
+            top, left = F.col("br") * side, F.col("bc") * side
+            within = (F.col("r1") <= top) & (F.col("r2") >= F.least(top + (side - 1), F.lit(spec.rows - 1))) & (F.col("c1") <= left) & (F.col("c2") >= F.least(left + (side - 1), F.lit(spec.cols - 1)))
+            said = F.when(within | (F.col("lo") == F.col("hi")), "accept").otherwise("open")
         judged = met.select("qid", *BOUNDS, "level", "br", "bc", *(F.when(here, F.col(new)).otherwise(F.col(old)).alias(old) for new, old in (("lo", "vmin_real"), ("hi", "vmax_real"))), F.when(here, said).otherwise(F.col("decision")).alias("decision"))
         state = judged if trace else judged.where("decision is null or decision <> 'drop'")
         if level + 1 == len(sides):
@@ -300,18 +304,15 @@ def region_values(store: Store, windows: DataFrame) -> DataFrame:
 def region_extrema(store: Store, windows: DataFrame) -> DataFrame:
     """qid, vmin, vmax (null for an empty window). Blocks of the crown inside a window answer from it; border tiles are walked."""
     spec, s, fields = store.spec, store.spec.side, ["qid", *BOUNDS]
-    met = _blocks(_clipped_windows(store, windows.drop("vb", "ve")), *(_div(F.col(c), s) for c in ("r1", "r2", "c1", "c2"))).withColumnsRenamed({"br": "tile_row", "bc": "tile_col"}).join(store.index, ["tile_row", "tile_col"])
-    tr, tc = F.col("tile_row") * s, F.col("tile_col") * s
-    last_r, last_c = F.least(tr + s - 1, F.lit(spec.rows - 1)), F.least(tc + s - 1, F.lit(spec.cols - 1))
-    whole = (F.col("r1") <= tr) & (F.col("r2") >= last_r) & (F.col("c1") <= tc) & (F.col("c2") >= last_c) | (F.col("vmin_real") == F.col("vmax_real"))
+    decided = written(descend(store, windows.drop("vb", "ve"), inside=True), "decided")
 
     def run(batches):
         for tile, q in _walks(batches, fields):
             low, high = tree_of(tile, spec).extrema_many(_boxes(q, tile["tile_row"] * s, tile["tile_col"] * s, s))
             yield pa.RecordBatch.from_arrays([pa.array(q["qid"]), pa.array(low), pa.array(high)], ["qid", "vmin", "vmax"])
 
-    border = _met(store, met.where(~whole), fields).mapInArrow(run, "qid long, vmin long, vmax long")
-    both = met.where(whole).select("qid", F.col("vmin_real").alias("vmin"), F.col("vmax_real").alias("vmax")).unionByName(border)
+    border = _met(store, _tiles_of(store, decided.where("decision = 'open'")), fields).mapInArrow(run, "qid long, vmin long, vmax long")
+    both = decided.where("decision = 'accept'").select("qid", F.col("vmin_real").alias("vmin"), F.col("vmax_real").alias("vmax")).unionByName(border)
     found = both.groupBy("qid").agg(F.min("vmin").alias("vmin"), F.max("vmax").alias("vmax"))
     return windows.select("qid").distinct().join(found, "qid", "left")
 

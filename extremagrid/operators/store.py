@@ -7,13 +7,14 @@ always a row, so that a search for 0 finds absent cells too.
 
 from __future__ import annotations
 
-from dataclasses import dataclass, field
+from dataclasses import dataclass, field, replace
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..functions.splitcodes import histogram, slc_widths
 from ..plans.schedule import Fanouts, _div
 from ..shared import fresh_path
 from .tree import Codec, ExtremaTree, encode, sequences
@@ -152,6 +153,18 @@ def encode_tiles(cells: DataFrame, spec: Spec) -> Store:
     return Store(spec, done.withColumn("tile_path", spec.path(F.col("tile_row") * s, F.col("tile_col") * s)))
 
 
+def with_global_widths(cells: DataFrame, spec: Spec) -> Spec:
+    """The spec with the widths that are best for all tiles' gaps together; their bit lengths are counted in the tiles."""
+    def run(table: pa.Table) -> pa.Table:
+        q = sequences(matrix_of(table, spec)[0], spec.tile.levels, spec.codec.min_base)
+        rows = [(name, bits, n) for name in ("maxima", "minima") for bits, n in histogram(q[name]).items()] if len(q["maxima"]) else []
+        return pa.table({"component": pa.array([r[0] for r in rows], pa.string()), "bits": pa.array([r[1] for r in rows], pa.int64()), "n": pa.array([r[2] for r in rows], pa.int64())})
+
+    counts = in_tiles(cells, spec).groupBy("tile_row", "tile_col").applyInArrow(run, "component string, bits long, n long").groupBy("component", "bits").agg(F.sum("n").alias("n")).collect()  # 128 rows at most
+    best = {name: tuple(slc_widths({r["bits"]: r["n"] for r in counts if r["component"] == name}, spec.codec.max_levels)) for name in ("maxima", "minima")}
+    return replace(spec, codec=replace(spec.codec, max_widths=best["maxima"] or None, min_widths=best["minima"] or None))
+
+
 def _arrow_schema() -> pa.Schema:
     longs = [(n, pa.int64()) for n in INDEX]
     return pa.schema([*longs, ("shape", pa.binary()), ("maxgap", pa.binary()), ("mingap", pa.binary()), ("starts", pa.list_(pa.int64())), ("ones", pa.list_(pa.int64()))])

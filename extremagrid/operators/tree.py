@@ -12,7 +12,7 @@ from dataclasses import dataclass
 import numpy as np
 
 from ..functions.bits import RankedBits
-from ..functions.splitcodes import SplitCodes
+from ..functions.splitcodes import LevelCodes, SplitCodes, codes_of
 
 #: What a minimum's gap is counted from: the parent's minimum, the own maximum, or that less one.
 MIN_BASES = ("parent", "own", "own_minus_one")
@@ -28,6 +28,9 @@ class Codec:
     max_levels: int | None = 3
     min_base: str = "parent"
     packed: bool = False  # one level of fixed width instead of split-level codes
+    code_scope: str = "component"  # one code stream for all levels of a component, or one for each ("level")
+    max_widths: tuple[int, ...] | None = None  # widths for all tiles, in place of each one's best
+    min_widths: tuple[int, ...] | None = None
 
 
 def pyramids(matrix: np.ndarray, fanouts: tuple[int, ...]) -> tuple[list[np.ndarray], list[np.ndarray]]:
@@ -83,7 +86,7 @@ class ExtremaTree:
         self.starts, self.ones = list(starts), list(ones)
         self.flat = vmin == vmax or not fanouts
         if not self.flat:
-            self.shape, self.maxima, self.minima = RankedBits.from_bytes(shape), SplitCodes.from_bytes(maxima), SplitCodes.from_bytes(minima)
+            self.shape, self.maxima, self.minima = RankedBits.from_bytes(shape), codes_of(maxima), codes_of(minima)
         self.side = int(np.prod(fanouts)) if fanouts else 1
 
     @classmethod
@@ -284,8 +287,9 @@ def encode(s: dict, codec: Codec) -> tuple[bytes | None, bytes | None, bytes | N
     if s["vmin"] == s["vmax"]:
         return None, None, None
     levels = 1 if codec.packed else codec.max_levels
-    return (
-        RankedBits(s["shape"], codec.directory).to_bytes(),
-        SplitCodes(s["maxima"], levels, directory=codec.directory).to_bytes(),
-        SplitCodes(s["minima"], levels, directory=codec.directory).to_bytes(),
-    )
+
+    def coded(values: np.ndarray, starts: list[int], widths: tuple[int, ...] | None) -> bytes:
+        one = lambda part: SplitCodes(part, levels, list(widths) if widths else None, codec.directory)
+        return (one(values) if codec.code_scope == "component" else LevelCodes([one(part) for part in np.split(values, starts[1:])])).to_bytes()
+
+    return RankedBits(s["shape"], codec.directory).to_bytes(), coded(s["maxima"], s["starts"], codec.max_widths), coded(s["minima"], s["ones"], codec.min_widths)

@@ -65,12 +65,21 @@ ROUNDTRIPS = {
     "two_stage": ("ship_ledger_1", "two_stage", None, "zero"), "k3": ("price_grid_1", "k3", None, "zero"), "k4": ("event_ledger", "k4", None, "zero"),
     "min_own": ("price_grid_0", "k2", Codec(min_base="own"), "zero"), "min_own_minus_one": ("ship_ledger_m1", "k2", Codec(min_base="own_minus_one"), "zero"),
     "dense_directory": ("event_peak_2", "k2", Codec(directory="dense"), "zero"), "free_levels": ("ship_ledger_2", "k2", Codec(max_levels=None), "zero"),
+    "level_codes": ("ship_ledger_0", "two_stage", Codec(code_scope="level"), "zero"),
     "packed": ("order_day", "k2", Codec(packed=True), "zero"), "edge_pad": ("turn_length", "k2", None, "edge"),
 }
 for _key, (_field, _kind, _codec, _pad) in ROUNDTRIPS.items():
     add(f"roundtrip_{_key}", lambda s, d, a=(_field, _kind, TILE, _codec, _pad): st.decode(stored(s, d, *a)[1]), f"WITH {duckdb_ctes(_field)} SELECT row, col, value FROM dense")
 
 
+def _global_widths(spark: SparkSession, sf_dir: str) -> DataFrame:
+    r = raster(spark, sf_dir, "event_ledger")
+    return st.decode(st.encode_tiles(r.cells, st.with_global_widths(r.cells, st.spec_of(r.rows, r.cols, r.fanouts(), TILE))))
+
+
+add("roundtrip_global_widths", _global_widths, f"WITH {duckdb_ctes('event_ledger')} SELECT row, col, value FROM dense")
+
+
 # lookups -----------------------------------------------------------------------------------------------
 def _lookup(field: str, kind: str = "k2") -> Query:
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -89,6 +98,15 @@ for _key, _field, _kind in (("ledger", "ship_ledger_0", "k2"), ("two_stage", "sh
 add("cell_lookup_rel", lambda s, d: (lambda r: relational.get_cells_rel(relational.pyramid(r.cells, r.fanouts()), workloads.points(s, r, POINTS), r.fanouts()).drop("levels"))(raster(s, d, "price_grid_1")), _lookup_sql("price_grid_1"))
 
 
+def _single_cells(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Cells asked for one at a time."""
+    store = stored(spark, sf_dir, "price_grid_1")[1]
+    return spark.createDataFrame([(r, c, q.get_cell(store, r, c)) for r, c in ((0, 0), (17, 30), (44, 44))], "row long, col long, value long")
+
+
+add("cell_single", _single_cells, f"WITH {duckdb_ctes('price_grid_1')} SELECT row, col, value FROM dense WHERE (row, col) IN ((0, 0), (17, 30), (44, 44))")
+
+
 # windows ------------------------------------------------------------------------------------------------
 def _window(field: str, emit: str, kind: str = "k2", cap: int | None = CAP) -> Query:
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -283,6 +301,23 @@ def _rank_positions(spark: SparkSession, sf_dir: str) -> DataFrame:
 add("rank_positions", _rank_positions, f"{_nodes_sql('price_grid_1')}, s AS (SELECT {ORDERED}, mixed::BIGINT AS v FROM nodes WHERE level BETWEEN 1 AND {LEVELS - 1}) SELECT pos, sum(v) OVER (ORDER BY pos)::BIGINT AS rank FROM s")
 
 
+def _select_positions(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Places of the ones in the stored shape bits, by their number."""
+    import pyarrow as pa
+
+    def run(batches):
+        for batch in batches:
+            for blob in batch.column("shape").to_pylist():
+                bits = RankedBits.from_bytes(blob)
+                number = list(range(1, bits.ones + 1))
+                yield pa.RecordBatch.from_arrays([pa.array(number, pa.int64()), pa.array(bits.select1(number), pa.int64())], ["number", "pos"])
+
+    return stored(spark, sf_dir, "price_grid_1", tile=1 << LEVELS)[1].tiles.select("shape").mapInArrow(run, "number long, pos long")
+
+
+add("select_positions", _select_positions, f"{_nodes_sql('price_grid_1')}, s AS (SELECT {ORDERED}, mixed FROM nodes WHERE level BETWEEN 1 AND {LEVELS - 1}) SELECT row_number() OVER (ORDER BY pos) AS number, pos FROM s WHERE mixed")
+
+
 def _tile_index(spark: SparkSession, sf_dir: str) -> DataFrame:
     return stored(spark, sf_dir, "ship_ledger_0")[1].index.select("tile_row", "tile_col", "vmin_real", "vmax_real", "n_cells")
 
@@ -558,6 +593,19 @@ for _key, _at in (("", (100, 900, 10, 80)), ("_aligned", (64, 1300, 0, 70))):
     add(f"crop_window{_key}", lambda s, d, a=_at: _crop(s, d, a), f"WITH {duckdb_ctes('ship_ledger_0')} SELECT row - {_at[0]} AS row, col - {_at[2]} AS col, value FROM dense WHERE row BETWEEN {_at[0]} AND {_at[1]} AND col BETWEEN {_at[2]} AND {_at[3]}")
 
 
+def _grids(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A raster written as text grids, one a tile, and read back as one raster; tiles without data have no file."""
+    from .sources.grids import read_grids, write_grids
+
+    r = raster(spark, sf_dir, "event_peak_0")
+    path = fresh_path(spark, "grids")
+    write_grids(r.cells, path, r.rows, r.cols, TILE)
+    return read_grids(spark, path, r.rows, glob="*.txt").where("value is not null")
+
+
+add("text_grids", _grids, f"WITH {duckdb_ctes('event_peak_0')} SELECT row::BIGINT AS row, col::BIGINT AS col, value::BIGINT AS value FROM cells")
+
+
 def _nodata(policy: str, sentinel: int | None = None) -> Query:
     """Hours without events hold no data, and come back as null."""
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -659,6 +707,30 @@ def _untouched(spark: SparkSession, sf_dir: str) -> DataFrame:
 add("sql_untouched_tiles", _untouched, f"WITH {duckdb_ctes('ship_ledger_0')}, {workloads.windows_sql(10, CAP)} SELECT DISTINCT row // {TILE} AS tile_row, col // {TILE} AS tile_col FROM dense WHERE NOT EXISTS (SELECT 1 FROM windows WHERE row // {TILE} BETWEEN r1 // {TILE} AND r2 // {TILE} AND col // {TILE} BETWEEN c1 // {TILE} AND c2 // {TILE})")
 
 
+def _presence(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """How many users had events in each hour, from bitmaps that are joined piece by piece."""
+    cells = st.decode(stored(spark, sf_dir, "event_count")[1]).where("value > 0")
+    pieces = cells.groupBy("row", F.bitmap_bucket_number("col").alias("bucket")).agg(F.bitmap_construct_agg(F.bitmap_bit_position("col")).alias("bits"))
+    return pieces.groupBy("row").agg(F.sum(F.bitmap_count("bits")).alias("users"))
+
+
+add("sql_presence_bitmaps", _presence, f"WITH {duckdb_ctes('event_count')} SELECT row, count(DISTINCT col) AS users FROM dense WHERE value > 0 GROUP BY row")
+
+
+def _observed(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Tiles opened and windows met, counted while another result is made."""
+    from pyspark.sql import Observation
+
+    r, store = stored(spark, sf_dir, "ship_ledger_0")
+    seen = Observation("pruning")
+    met = q.decide(store, workloads.windows(spark, r, WINDOWS)).observe(seen, F.count(F.lit(1)).alias("met"), F.count_if(F.col("decision") == "open").alias("opened"))
+    met.write.format("noop").mode("overwrite").save()
+    return spark.createDataFrame([(seen.get["met"], seen.get["opened"])], "met long, opened long")
+
+
+add("observed_pruning", _observed, f"SELECT sum(n)::BIGINT AS met, coalesce(sum(n) FILTER (decision = 'open'), 0)::BIGINT AS opened FROM ({ORACLES['window_pruning_trace']})")
+
+
 def _upserted(spark: SparkSession, sf_dir: str) -> DataFrame:
     r, store = stored(spark, sf_dir, "event_count")
     changed = spark.range(r.cols).select(F.lit(5).cast("long").alias("row"), F.col("id").alias("col"), (F.col("id") + 100).alias("value"))

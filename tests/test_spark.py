@@ -1,11 +1,10 @@
-from pyspark.sql import functions as F
-
 import __spark_entry__ as entry
+from extremagrid.baselines import frames
 from extremagrid.operators import query as q
 from extremagrid.operators import store as st
 from extremagrid.operators import whole
 from extremagrid.plans.schedule import Fanouts
-from extremagrid.plans.workloads import windows
+from extremagrid.plans.workloads import points, windows
 from extremagrid.sources.fields import raster
 
 SF = "/root/testdata/sf0.001"
@@ -16,9 +15,10 @@ def test_window_matches_brute_force(spark):
     store = st.encode_tiles(r.cells, st.spec_of(r.rows, r.cols, r.fanouts(), 64))
     w = windows(spark, r, 10, 30)
     dense = st.decode(store)
-    want = dense.join(F.broadcast(w), F.expr("row between r1 and r2 and col between c1 and c2 and value between vb and ve")).select("qid", "row", "col", "value")
     got = q.search_window(store, w, "cells")
-    assert sorted(got.collect()) == sorted(want.collect())
+    assert sorted(got.select("qid", "row", "col").collect()) == sorted(frames.brute_windows(dense, w).collect())
+    p = points(spark, r, 50)
+    assert sorted(q.get_cells(store, p).collect()) == sorted(frames.brute_cells(r.cells, p).collect())
 
 
 def test_index_scan_reads_no_blobs(spark, tmp_path):

@@ -34,7 +34,7 @@ def test_worked_example():
 
 
 @pytest.mark.parametrize("fanouts", [(2,) * 4, (4, 2, 2), (4, 4), (2, 8)])
-@pytest.mark.parametrize("codec", [Codec(), Codec("dense", None, "own"), Codec("none", 1, "own_minus_one", True)])
+@pytest.mark.parametrize("codec", [Codec(), Codec("dense", None, "own"), Codec("none", 1, "own_minus_one", True), Codec(code_scope="level"), Codec(max_widths=(3, 9, 40), min_widths=(1, 50))])
 @pytest.mark.parametrize("top", [0, 1, 3, 1 << 40])
 def test_random_blocks(fanouts, codec, top):
     rng = np.random.default_rng(top + len(fanouts))
