@@ -18,7 +18,7 @@ from .functions.bits import RankedBits
 from .functions.splitcodes import SplitCodes, slc_cost, slc_widths
 from .operators import query as q
 from .operators import store as st
-from .operators import values, whole
+from .operators import values, volume, whole
 from .operators.tree import Codec
 from .plans import measures, relational, workloads
 from .shared import fresh_path
@@ -479,7 +479,6 @@ def _cube_bits(spark: SparkSession, sf_dir: str) -> DataFrame:
 add("threshold_bits", _forest_bits, f"""{_nodes_sql("trade_flow", (2,) * 5)}, v AS (SELECT value, dense_rank() OVER (ORDER BY value) AS k FROM (SELECT DISTINCT value FROM padded)),
 s AS (SELECT level, b.k - a.k AS n FROM nodes JOIN v a ON a.value = vmin JOIN v b ON b.value = vmax WHERE mixed AND level < 5),
 t AS (SELECT (sum(4 * n) + sum(4 * n) FILTER (level < 4) - coalesce(sum(n) FILTER (level > 0), 0))::BIGINT AS bits FROM s) SELECT bits AS built, bits AS formula FROM t""")
-add("cube_bits", _cube_bits, f"WITH {duckdb_ctes('price_grid_0')}, k AS (SELECT row, col, dense_rank() OVER (ORDER BY value) - 1 AS z FROM dense), side AS (SELECT pow(2, ceil(log2(greatest(max(row) + 1, max(col) + 1, max(z) + 1))))::BIGINT AS s FROM k) SELECT sum(n)::BIGINT AS bits FROM (SELECT l, count(DISTINCT (row // l, col // l, z // l)) * 8 AS n FROM k, (SELECT (1 << i)::BIGINT AS l FROM range(1, 20) t(i)) WHERE l <= (SELECT s FROM side) GROUP BY l)")
 
 
 # sizes: bits follow from counts, widths of least cost and directories ----------------------------------------------
@@ -529,6 +528,30 @@ def _min_bases(spark: SparkSession, sf_dir: str) -> DataFrame:
 add("min_base_tradeoff", _min_bases, f"{_nodes_sql('price_grid_1')}, " + ", ".join(_code_bits_sql(base, f"SELECT {gap} AS v FROM nodes WHERE mixed AND {_inner}") for base, gap in BASES) + " " + " UNION ALL ".join(f"SELECT '{base}' AS min_base, bits FROM {base}" for base, _ in BASES))
 add("space_ratio_sweep", lambda s, d: measures.sweep(s, d))
 add("space_vs_baselines", lambda s, d: measures.against_baselines(raster(s, d, "event_count")))
+
+
+def _cube_bits_sql() -> str:
+    """One number, from dense: 8 bits for each non-empty block of the cube of rows, columns and ranks, above its cells."""
+    return f"(WITH k AS (SELECT row, col, dense_rank() OVER (ORDER BY value) - 1 AS z FROM dense), side AS (SELECT pow(2, ceil(log2(greatest(max(row) + 1, max(col) + 1, max(z) + 1))))::BIGINT AS s FROM k) SELECT sum(n)::BIGINT FROM (SELECT l, count(DISTINCT (row // l, col // l, z // l)) * 8 AS n FROM k, (SELECT (1 << i)::BIGINT AS l FROM range(1, 20) t(i)) WHERE l <= (SELECT s FROM side) GROUP BY l))"
+
+
+add("cube_bits", _cube_bits, f"WITH {duckdb_ctes('price_grid_0')} SELECT {_cube_bits_sql()} AS bits")
+
+
+def _sizes_in_one_tile(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Sizes of the tree and of the earlier structures, each as one tile over the whole raster."""
+    r = raster(spark, sf_dir, "trade_flow")
+    return measures.against_baselines(r, r.fanouts().side, ("forest", "cube", "plain", "zone")).select("kind", F.col("bits").cast("long").alias("bits"))
+
+
+_FLOW = (2,) * 5
+_flow_inner = "level BETWEEN 1 AND 4"
+_flow_shape = f"(SELECT count(*) FROM nodes WHERE {_flow_inner})"
+add("space_in_one_tile", _sizes_in_one_tile, f"""{_nodes_sql("trade_flow", _FLOW)}, {_code_bits_sql("mx", "SELECT pmax - vmax AS v FROM nodes WHERE level > 0")}, {_code_bits_sql("mn", f"SELECT vmin - pmin AS v FROM nodes WHERE mixed AND {_flow_inner}")},
+v AS (SELECT value, dense_rank() OVER (ORDER BY value) AS k FROM (SELECT DISTINCT value FROM padded)), s AS (SELECT level, b.k - a.k AS n FROM nodes JOIN v a ON a.value = vmin JOIN v b ON b.value = vmax WHERE mixed AND level < 5)
+SELECT 'extrema' AS kind, ({_flow_shape} + {_directory_sql(_flow_shape)} + mx.bits + mn.bits + 128)::BIGINT AS bits FROM mx, mn
+UNION ALL SELECT 'forest', (sum(4 * n) + sum(4 * n) FILTER (level < 4) - coalesce(sum(n) FILTER (level > 0), 0))::BIGINT FROM s
+UNION ALL SELECT 'cube', {_cube_bits_sql()} UNION ALL SELECT 'plain', 32 * count(*) FROM dense UNION ALL SELECT 'zone', 32 * count(*) + 128 FROM dense""")
 add("exchange_bytes", lambda s, d: measures.exchange_bytes(*stored(s, d, "ship_ledger_0", tile=256)))
 add("work_vs_baselines", lambda s, d: measures.head_to_head(s, raster(s, d, "event_count"), 2000, 200, CAP, TILE).drop("seconds").where("kind <> 'two_stage'"))
 
@@ -606,6 +629,35 @@ def _grids(spark: SparkSession, sf_dir: str) -> DataFrame:
 add("text_grids", _grids, f"WITH {duckdb_ctes('event_peak_0')} SELECT row::BIGINT AS row, col::BIGINT AS col, value::BIGINT AS value FROM cells")
 
 
+# volumes: days, hours and users -----------------------------------------------------------------------------------
+VOLUME_SQL = "v AS (SELECT row // 24 AS t, row % 24 AS row, col, value FROM dense)"
+BOXES = [(1, 0, 9, 0, 23, 0, 40, 1, 9), (2, 5, 20, 8, 17, 30, 120, 0, 0), (3, 12, 12, 3, 3, 0, 200, 2, 3), (4, 4, 2, 0, 5, 0, 5, 0, 9), (5, 0, 29, 0, 23, 0, 149, 3, 9)]
+
+
+def _volume(spark: SparkSession, sf_dir: str) -> volume.VolumeStore:
+    r = raster(spark, sf_dir, "event_count")
+    cells = r.cells.select(F.expr("row div 24").alias("t"), F.expr("row % 24").alias("row"), "col", "value")
+    return volume.encode_volume(cells, (30, 24, r.cols), 2, 16)
+
+
+def _volume_points(spark: SparkSession, sf_dir: str) -> DataFrame:
+    store = _volume(spark, sf_dir)
+    points = spark.range(POINTS).select(F.col("id").alias("qid"), *(F.pmod(workloads.mix(k), F.lit(n)).cast("long").alias(a) for k, (a, n) in enumerate(zip(volume.AXES, store.extents))))
+    return volume.volume_cells(store, points)
+
+
+def _volume_windows(spark: SparkSession, sf_dir: str) -> DataFrame:
+    asked = spark.createDataFrame(BOXES, "qid long, t1 long, t2 long, r1 long, r2 long, c1 long, c2 long, vb long, ve long")
+    found = volume.search_volume(_volume(spark, sf_dir), asked)
+    for name, a, b in (("t", "t1", "t2"), ("row", "r1", "r2"), ("col", "c1", "c2")):
+        found = found.withColumn(name, F.explode(F.sequence(a, b)))
+    return found.select("qid", "t", "row", "col")
+
+
+add("volume_cells", _volume_points, f"WITH {duckdb_ctes('event_count')}, {VOLUME_SQL}, p AS (SELECT i AS qid, {workloads.mix_sql(0)} % 30 AS t, {workloads.mix_sql(1)} % 24 AS row, {workloads.mix_sql(2)} % (SELECT cols FROM dims) AS col FROM (SELECT unnest(range({POINTS}::BIGINT)) AS i)) SELECT qid, t, row, col, value FROM p JOIN v USING (t, row, col)")
+add("volume_windows", _volume_windows, f"WITH {duckdb_ctes('event_count')}, {VOLUME_SQL} SELECT qid, t, row, col FROM (VALUES {', '.join(map(str, BOXES))}) b(qid, t1, t2, r1, r2, c1, c2, vb, ve) JOIN v ON t BETWEEN t1 AND t2 AND row BETWEEN r1 AND r2 AND col BETWEEN c1 AND c2 AND value BETWEEN vb AND ve")
+
+
 def _nodata(policy: str, sentinel: int | None = None) -> Query:
     """Hours without events hold no data, and come back as null."""
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:

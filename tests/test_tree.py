@@ -6,6 +6,7 @@ from extremagrid.functions.bits import RankedBits
 from extremagrid.functions.splitcodes import SplitCodes, histogram, slc_cost, slc_widths
 from extremagrid.operators import tree as tree_module
 from extremagrid.operators.tree import Codec, ExtremaTree, sequences
+from extremagrid.operators.volume import ExtremaVolume
 
 WORKED = np.array([[int(x) for x in row.split()] for row in """5 5 4 4 4 4 4 4
 5 4 4 4 4 4 4 4
@@ -212,3 +213,28 @@ def test_rank_of_few_and_of_many_positions(directory, n):
         assert ranked.rank1(np.arange(n)).tolist() == want.tolist()
         assert [int(ranked.rank1(np.array([k]))[0]) for k in range(0, n, 97)] == want[::97].tolist()
         assert int(ranked.rank1(np.array([-1]))[0]) == 0 and ranked.ones == want[-1] and int(ranked.rank1(n - 1)) == want[-1]
+
+
+@pytest.mark.parametrize("fanouts", [(2, 2, 2), (4, 2), (8,)])
+def test_volumes(fanouts):
+    """Three axes: every cell, and many boxes at once, against brute force."""
+    rng = np.random.default_rng(21)
+    cube = rng.integers(0, 5, (8, 8, 8)) * (rng.random((8, 8, 8)) < 0.4)
+    cube[:4, :4] = 2
+    for base in ("parent", "own", "own_minus_one"):
+        v = ExtremaVolume.build(cube, fanouts, Codec(min_base=base))
+        places = np.argwhere(cube >= 0)
+        assert (v.at(places) == cube.ravel()).all()
+        ends = np.sort(rng.integers(0, 8, (30, 3, 2)), axis=2)
+        vb = rng.integers(-1, 5, 30)
+        ve = vb + rng.integers(-1, 4, 30)
+        lane, low, high = v.boxes(ends[:, :, 0], ends[:, :, 1], vb, ve)
+        for k in range(30):
+            seen = np.zeros(cube.shape, int)
+            for a, b in zip(low[lane == k], high[lane == k]):
+                seen[a[0] : b[0] + 1, a[1] : b[1] + 1, a[2] : b[2] + 1] += 1
+            want = (cube >= vb[k]) & (cube <= ve[k])
+            outside = np.ones(cube.shape, bool)
+            outside[tuple(slice(x, y + 1) for x, y in ends[k])] = False
+            assert (seen == (want & ~outside)).all()
+    assert (ExtremaVolume.build(np.full((8, 8, 8), 3), fanouts).at(places) == 3).all()
