@@ -3,6 +3,7 @@ import zlib
 from collections import Counter
 
 import numpy as np
+import pyarrow as pa
 import pytest
 
 from extremagrid.llm import decontaminate, exactdedup, packing, secrets, sharding, simhash, substring, tokenstore, toxicity, urlfilter
@@ -574,7 +575,23 @@ def test_any_vocabulary(spark):
     plain = Tokenizer.from_file(path)
     coder = WordEncoder(path)
     assert not coder.by_word and WordEncoder(default_vocabulary()).by_word
-    assert [np.frombuffer(x, coder.dtype).tolist() for x in coder.encode([t.encode() for t in texts])] == [plain.encode(t, add_special_tokens=False).ids for t in texts]
+    assert [x.tolist() for x in coder.encode(pa.array([t.encode() for t in texts]), 5)] == [plain.encode(t, add_special_tokens=False).ids + [5] for t in texts]
+
+
+def test_words_by_forms():
+    """Ids of odd words in many forms, in slices of every size, against the library on whole texts."""
+    from extremagrid.llm import tokens
+
+    rng = np.random.default_rng(14)
+    cores = ["abc", "\u00e9t\u00e9", "\u00c9COLE", "Stra\u00dfe", "don't", "x1", "\u00d7", "\u4e2d\u6587", "\u0130stanbul", "na\u00efve", "ABC", "a\u0301", "\u00a0", "1,000", "<|endoftext|>", "aaaa" * 12, "\u00ff\u00df"]
+    forms = [c + s for c in cores for s in ("", ",", ".\"", "!?", "'s", "-", "_", "'", "...", "\u2026")] + [s + c for c in cores for s in ("(", "'", "#")] + ["--", "'", "&&&"]
+    texts = ["".join(w + str(rng.choice([" ", "\n", "\t", "  ", "\x0b", "\r\n"])) for w in rng.choice(forms, rng.integers(0, 60))) for _ in range(80)]
+    texts = ["", " ", "\n\n", *texts, " lead", *forms]
+    want = [ids_of(t) for t in texts]
+    batch = pa.RecordBatch.from_arrays([pa.array([t.encode() for t in texts] + [None])], ["text"])
+    for size in (1, 300, 1 << 20):
+        got = [x.tolist() for _, ids in tokens.encoded(iter([batch.slice(0, 7), batch.slice(7)]), default_vocabulary(), 2, size) for x in ids]
+        assert got == want + [[2]]
 
 
 def test_leaks_do_not_depend_on_slices(spark):
