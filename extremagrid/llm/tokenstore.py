@@ -17,7 +17,6 @@ from __future__ import annotations
 import hashlib
 import zlib
 from collections.abc import Iterator
-from functools import reduce
 
 import numpy as np
 import pyarrow as pa
@@ -91,38 +90,32 @@ def merkle(digests: list[bytes]) -> bytes:
     return row[0] if row else hashlib.sha256(b"\0").digest()
 
 
-def crc32_joined(parts: list[tuple[int, int]]) -> int:
-    """crc32 of byte strings in a row, from (crc32, length) of each."""
-    return reduce(lambda left, part: _shift(left, part[1]) ^ part[0], parts, 0)
-
-
-def _times(a: int, b: int) -> int:
-    """Product of two polynomials over two elements, modulo crc32's, bits reversed."""
-    product, bit = 0, 1 << 31
-    while bit:
-        if a & bit:
-            product ^= b
-        bit >>= 1
-        b = b >> 1 ^ (0xEDB88320 if b & 1 else 0)
+def _times(a: np.ndarray, b: np.ndarray) -> np.ndarray:
+    """Products of polynomials over two elements, modulo crc32's, bits reversed."""
+    product, b = np.zeros(np.broadcast(a, b).shape, np.uint32), b.astype(np.uint32)
+    for bit in range(31, -1, -1):
+        product ^= np.where(a >> np.uint32(bit) & np.uint32(1), b, np.uint32(0))
+        b = b >> np.uint32(1) ^ (b & np.uint32(1)) * np.uint32(0xEDB88320)
     return product
 
 
-_powers: dict[int, int] = {}
+def shifted(crc: np.ndarray, follow: np.ndarray) -> np.ndarray:
+    """What each crc32 becomes when so many zero bytes follow."""
+    power, left = np.full(1, 1 << 23, np.uint32), follow.copy()  # x^8
+    out = crc.astype(np.uint32)
+    while left.any():
+        odd = np.flatnonzero(left & 1)
+        out[odd] = _times(out[odd], power)
+        power, left = _times(power, power), left >> 1
+    return out
 
 
-def _shift(crc: int, length: int) -> int:
-    """What crc becomes when `length` zero bytes follow."""
-    if length not in _powers:
-        power, square, n = 1 << 31, 1 << 23, length  # x^0, x^8
-        while n:
-            if n & 1:
-                power = _times(power, square)
-            square = _times(square, square)
-            n >>= 1
-        if len(_powers) > 4096:
-            _powers.clear()
-        _powers[length] = power
-    return _times(_powers[length], crc) if crc else 0
+def crc32_joined(crc: np.ndarray, length: np.ndarray, starts: np.ndarray) -> np.ndarray:
+    """crc32 of byte strings that are joined in groups, from crc32 and length of each; `starts`: first of each group (none empty)."""
+    ends = np.cumsum(length)
+    last = ends[np.append(starts[1:], len(length)) - 1]
+    follow = np.repeat(last, np.diff(np.append(starts, len(length)))) - ends
+    return np.bitwise_xor.reduceat(shifted(crc, follow), starts)
 
 
 def _cut_documents(vocabulary: str, end_id: int):
@@ -253,12 +246,19 @@ def verify_store(spark: SparkSession, path: str) -> DataFrame:
 
     def joined(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            sums = []
-            for pieces, n, root in zip(*(batch.column(c).to_pylist() for c in ("pieces", "n_tokens", "root"))):
-                if merkle([p["digest"] for p in pieces]) != root or sum(p["n"] for p in pieces) != n or any(p["crc"] < 0 for p in pieces):
+            if not batch.num_rows:
+                continue
+            lists = batch.column("pieces")
+            ends, flat = np.cumsum(lists.value_lengths().to_numpy()), lists.flatten()
+            starts = np.append(0, ends[:-1])
+            crc, n = (flat.field(c).to_numpy() for c in ("crc", "n"))
+            digests = flat.field("digest").to_pylist()
+            short = (np.add.reduceat(n, starts) != batch.column("n_tokens").to_numpy()) | (np.minimum.reduceat(crc, starts) < 0)
+            for a, b, root, bad in zip(starts.tolist(), ends.tolist(), batch.column("root").to_pylist(), short.tolist()):
+                if bad or merkle(digests[a:b]) != root:
                     raise ValueError(f"a document with root {root.hex()} can't be put together")
-                sums.append(crc32_joined([(p["crc"], 4 * p["n"]) for p in pieces]))
-            yield pa.RecordBatch.from_arrays([*(batch.column(c) for c in ("doc_id", "start", "n_tokens")), pa.array(sums, pa.int64()), batch.column("root")], ["doc_id", "start", "n_tokens", "ids_crc32", "root"])
+            sums = crc32_joined(crc, 4 * n, starts).astype(np.int64)
+            yield pa.RecordBatch.from_arrays([*(batch.column(c) for c in ("doc_id", "start", "n_tokens")), pa.array(sums), batch.column("root")], ["doc_id", "start", "n_tokens", "ids_crc32", "root"])
 
     whole = rows.drop("chunks").join(found, ["part", "seq"]).select("doc_id", "start", "n_tokens", "root", "pieces")
     return whole.mapInArrow(joined, "doc_id long, start long, n_tokens long, ids_crc32 long, root binary")

@@ -5,6 +5,7 @@ from collections import Counter
 import numpy as np
 import pyarrow as pa
 import pytest
+from pyspark.sql import functions as F
 
 from extremagrid.llm import decontaminate, exactdedup, packing, secrets, sharding, simhash, substring, tokenstore, toxicity, urlfilter
 from extremagrid.llm.tokens import default_vocabulary
@@ -69,6 +70,23 @@ def test_token_store(spark, docs, empty, tmp_path):
     assert tokenstore.verify_store(spark, str(tmp_path / "b")).count() == 0
 
 
+def test_joined_checksums_and_damage(spark, docs, tmp_path):
+    rng = np.random.default_rng(1)
+    parts = [rng.bytes(int(n)) for n in rng.integers(1, 5000, 60)]
+    starts = np.array([0, 1, 7, 30, 59])
+    got = tokenstore.crc32_joined(np.array([zlib.crc32(p) for p in parts]), np.array([len(p) for p in parts]), starts)
+    assert got.tolist() == [zlib.crc32(b"".join(parts[a:b])) for a, b in zip(starts, [*starts[1:], 60])]
+    path = str(tmp_path / "c")
+    tokenstore.write_store(docs, path, default_vocabulary())
+    made = spark.read.parquet(f"{path}/cut").where("kind = 'chunks'")
+    for name, wrong in (("altered", made.withColumn("payload", F.overlay("payload", F.lit(b"\x07\x07"), F.lit(1)))), ("lost", made.where("n < 5"))):
+        spark.read.parquet(f"{path}/cut").where("kind = 'recipes'").unionByName(wrong).write.partitionBy("kind").parquet(f"{path}-{name}/cut")
+        for table in ("dealt", "recipes", "parts", "manifest"):
+            spark.read.parquet(f"{path}/{table}").write.parquet(f"{path}-{name}/{table}")
+        with pytest.raises(Exception, match="damaged|put together"):
+            tokenstore.verify_store(spark, f"{path}-{name}").collect()
+
+
 def test_urls(spark):
     rows = [(1, "http://A.example.net/en/1"), (2, "https://b.net/x"), (3, "x.org/fr/"), (4, None), (5, "http://c.org/fr/?q#z"), (6, "http://d.example.com/de/1"), (7, "ftp://example.com?x")]
     pages = spark.createDataFrame([(i, u, None) for i, u in rows], "page_id long, url string, html string")
