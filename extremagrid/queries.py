@@ -749,6 +749,33 @@ def _lateral(spark: SparkSession, sf_dir: str) -> DataFrame:
 add("sql_lateral_cells", _lateral, f"WITH {duckdb_ctes('price_grid_1')} SELECT row, col, value FROM dense WHERE col < 16")
 
 
+TILE_COLUMNS = "t.vmin, t.vmax, t.shape, t.maxgap, t.mingap, t.starts, t.ones"
+
+
+def _cell_at(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The first cell of every tile, by a function in SQL."""
+    from .functions.register import register
+
+    store = stored(spark, sf_dir, "price_grid_1", tile=16)[1]
+    register(spark, store.spec)
+    return spark.sql(f"SELECT tile_row * 16 AS row, tile_col * 16 AS col, cell_at({TILE_COLUMNS}, 0L, 0L) AS value FROM {{tiles}} t", tiles=store.tiles)
+
+
+add("sql_cell_at", _cell_at, f"WITH {duckdb_ctes('price_grid_1')} SELECT row, col, value FROM dense WHERE row % 16 = 0 AND col % 16 = 0")
+
+
+def _packed_groups(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Sums of order keys' customers, packed group by group by an aggregate in SQL and read back by place."""
+    from .functions.register import register
+
+    register(spark, st.spec_of(1, 1, raster(spark, sf_dir, "trade_flow").fanouts()))
+    orders = spark.read.parquet(f"{sf_dir}/orders.parquet")
+    return spark.sql("WITH p AS (SELECT o_orderkey % 50 AS part, slc_pack(o_custkey) AS codes, count(*) AS n FROM {orders} GROUP BY 1) SELECT part, sum(slc_get(codes, at)) AS total, count(*) AS n FROM (SELECT part, codes, explode(sequence(0L, n - 1)) AS at FROM p) GROUP BY part", orders=orders)
+
+
+add("sql_packed_groups", _packed_groups, "SELECT o_orderkey % 50 AS part, sum(o_custkey)::BIGINT AS total, count(*) AS n FROM orders GROUP BY 1")
+
+
 def _untouched(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Tiles that no window meets."""
     r, store = stored(spark, sf_dir, "ship_ledger_0")
