@@ -11,7 +11,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..operators.query import BOUNDS, _blocks, _boxes, _clipped_windows, _met, _spread, _walks
-from ..operators.store import Spec, Store, in_tiles, matrix_of, tree_of
+from ..operators.store import TILES_PER_FILE, Spec, Store, in_tiles, matrix_of, tree_of
 from ..plans.relational import ranked
 from ..plans.schedule import _div
 from ..shared import written
@@ -54,7 +54,9 @@ def build(cells: DataFrame, spec: Spec, kind: str) -> Built:
 
 def saved(built: Built) -> Built:
     """The tiles written to the shared folder and read back, so that queries do not build them anew."""
-    return Built(built.spec, built.kind, written(built.tiles.sort("tile_row", "tile_col"), built.kind))
+    spec = built.spec
+    tiles, cores = -(-spec.rows // spec.side) * -(-spec.cols // spec.side), built.tiles.sparkSession.sparkContext.defaultParallelism
+    return Built(spec, built.kind, written(built.tiles.repartitionByRange(max(min(tiles, cores), tiles // TILES_PER_FILE), "tile_row", "tile_col"), built.kind))
 
 
 def _loaded(kind: str, tile: dict):
@@ -87,6 +89,12 @@ def _in_extents(spec: Spec, q: dict, tile: dict) -> tuple[np.ndarray, int, int]:
     return _boxes(q, r0, c0, s), r0, c0
 
 
+def _parts(boxes: np.ndarray) -> list[np.ndarray]:
+    """Windows of about a million cells at a time, which bounds what a walk holds."""
+    cells = np.cumsum((boxes[:, 1] - boxes[:, 0] + 1) * (boxes[:, 3] - boxes[:, 2] + 1))
+    return np.split(np.arange(len(boxes)), np.flatnonzero(np.diff(cells >> 20)) + 1)
+
+
 def windows_of(built: Built, windows: DataFrame) -> DataFrame:
     """qid, row, col of the cells in each window and range."""
     spec, kind, fields = built.spec, built.kind, ["qid", *BOUNDS]
@@ -95,9 +103,11 @@ def windows_of(built: Built, windows: DataFrame) -> DataFrame:
     def run(batches):
         for tile, q in _walks(batches, fields):
             boxes, r0, c0 = _in_extents(spec, q, tile)
-            lane, found = _loaded(kind, tile).search_many(boxes, q["vb"], q["ve"])
-            found = found + np.array([r0, r0, c0, c0])
-            yield pa.RecordBatch.from_arrays([pa.array(q["qid"][lane]), *(pa.array(found[:, k]) for k in range(4))], ["qid", "r1", "r2", "c1", "c2"])
+            made = _loaded(kind, tile)
+            for part in _parts(boxes):
+                lane, found = made.search_many(boxes[part], q["vb"][part], q["ve"][part])
+                found = found + np.array([r0, r0, c0, c0])
+                yield pa.RecordBatch.from_arrays([pa.array(q["qid"][part[lane]]), *(pa.array(found[:, k]) for k in range(4))], ["qid", "r1", "r2", "c1", "c2"])
 
     return _spread(_met(store, _pairs(store, windows), fields).mapInArrow(run, "qid long, r1 long, r2 long, c1 long, c2 long"))
 
@@ -119,21 +129,20 @@ def work_of(held: Store | Built, queries: DataFrame) -> DataFrame:
         for tile, q in _walks(batches, fields):
             tree, counters = tree_of(tile, spec) if kind == "extrema" else _loaded(kind, tile), {}
             boxes = None if points else _in_extents(spec, q, tile)[0]
-            if points:
-                tree.cells(q["row"] % s, q["col"] % s)
-            else:
-                tree.search_many(boxes, q["vb"], q["ve"], counters)
-            best = None
-            for _ in range(3):  # the least of three, as the first ones pay for memory
-                begin = time.process_time()
+
+            def once(counters=None):
                 if points:
-                    found = len(tree.cells(q["row"] % s, q["col"] % s))
-                else:
-                    lane, box = tree.search_many(boxes, q["vb"], q["ve"])
-                took = time.process_time() - begin
-                best = took if best is None else min(best, took)
-            if not points:
-                found = int(((box[:, 1] - box[:, 0] + 1) * (box[:, 3] - box[:, 2] + 1)).sum())
+                    return len(tree.cells(q["row"] % s, q["col"] % s))
+                found = 0
+                for part in _parts(boxes):
+                    _, box = tree.search_many(boxes[part], q["vb"][part], q["ve"][part], counters)
+                    found += int(((box[:, 1] - box[:, 0] + 1) * (box[:, 3] - box[:, 2] + 1)).sum())
+                return found
+
+            found = once(counters)  # counts nodes, and pays for memory
+            begin = time.process_time()
+            once()
+            best = time.process_time() - begin
             yield pa.RecordBatch.from_arrays([pa.array([len(q["qid"])]), pa.array([found]), pa.array([counters.get("visited", 0)]), pa.array([best])], ["queries", "found", "visited", "seconds"])
 
     done = _met(store, keyed, fields).mapInArrow(run, "queries long, found long, visited long, seconds double")

@@ -89,9 +89,11 @@ def fill(r: np.ndarray, c: np.ndarray, value: np.ndarray, side: int, height: int
 def in_tiles(cells: DataFrame, spec: Spec) -> DataFrame:
     """tile_row, tile_col, at, value: cells packed into a row for each task and tile (places and values as bytes).
 
-    Every tile that meets the extents has a row, so that tiles without cells are there too.
+    Every tile that meets the extents has a row, so that tiles without cells are there too. The number of partitions
+    is set, since encoding a tile costs far more than its packed bytes would tell adaptive execution.
     """
     s = spec.side
+    parts = int(cells.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     down, across = -(-spec.rows // s), -(-spec.cols // s)
     row, col = F.col("row").cast("long"), F.col("col").cast("long")
     inside = cells.where((row >= 0) & (row < spec.rows) & (col >= 0) & (col < spec.cols)).select(row.alias("row"), col.alias("col"), F.coalesce(F.col("value").cast("long"), F.lit(0)).alias("value"))
@@ -121,7 +123,7 @@ def in_tiles(cells: DataFrame, spec: Spec) -> DataFrame:
             yield packed(held)
 
     marks = cells.sparkSession.range(down * across).select(_div(F.col("id"), across).alias("tile_row"), F.pmod("id", F.lit(across)).alias("tile_col"), F.unhex(F.lit("")).alias("at"), F.unhex(F.lit("")).alias("value"))
-    return inside.mapInArrow(run, "tile_row long, tile_col long, at binary, value binary").unionByName(marks)
+    return inside.mapInArrow(run, "tile_row long, tile_col long, at binary, value binary").unionByName(marks).repartition(parts, "tile_row", "tile_col")
 
 
 def matrix_of(table: pa.Table, spec: Spec) -> tuple[np.ndarray, int, int, int, int]:
