@@ -770,7 +770,7 @@ def _packed_groups(spark: SparkSession, sf_dir: str) -> DataFrame:
 
     register(spark, st.spec_of(1, 1, raster(spark, sf_dir, "trade_flow").fanouts()))
     orders = spark.read.parquet(f"{sf_dir}/orders.parquet")
-    return spark.sql("WITH p AS (SELECT o_orderkey % 50 AS part, slc_pack(o_custkey) AS codes, count(*) AS n FROM {orders} GROUP BY 1) SELECT part, sum(slc_get(codes, at)) AS total, count(*) AS n FROM (SELECT part, codes, explode(sequence(0L, n - 1)) AS at FROM p) GROUP BY part", orders=orders)
+    return spark.sql("WITH p AS (SELECT o_orderkey % 50 AS part, slc_pack(o_custkey) AS codes FROM {orders} GROUP BY 1), c AS (SELECT o_orderkey % 50 AS part, count(*) AS n FROM {orders} GROUP BY 1), g AS (SELECT part, codes, explode(sequence(0L, n - 1)) AS at FROM p JOIN c USING (part)), v AS (SELECT part, slc_get(codes, at) AS v FROM g) SELECT part, sum(v) AS total, count(*) AS n FROM v GROUP BY part", orders=orders)
 
 
 add("sql_packed_groups", _packed_groups, "SELECT o_orderkey % 50 AS part, sum(o_custkey)::BIGINT AS total, count(*) AS n FROM orders GROUP BY 1")
