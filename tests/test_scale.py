@@ -4,6 +4,7 @@ import os
 
 import __spark_entry__ as entry
 from extremagrid.plans import relational
+from extremagrid.plans.schedule import Fanouts
 
 SF = "/root/testdata/sf0.001"
 
@@ -28,3 +29,17 @@ def test_packed_groups_in_pieces(spark, tmp_path, monkeypatch):
         want[part] = total + k * k, n + 1
     found = entry.queries()["sql_packed_groups"](spark, folder)
     assert {x.part: (x.total, x.n) for x in found.collect()} == want
+
+
+def test_relational_search_ends_lineage(spark):
+    """No join's plan holds the levels above it, so the plan doesn't outgrow the driver with the levels."""
+    cells = spark.range(400).selectExpr("id div 20 as row", "id % 20 as col", "(id * 37) % 50 as value")
+    fanouts = Fanouts.single(2, 20, 20)
+    windows = spark.createDataFrame([(1, 2, 15, 3, 19, 10, 30), (2, 0, 19, 0, 19, 0, 49), (3, 5, 5, 5, 5, 60, 70)], "qid long, r1 long, r2 long, c1 long, c2 long, vb long, ve long")
+    nodes = relational.pyramid(cells, fanouts)
+    found = relational.search_window_rel(nodes, windows, fanouts)
+    joins = lambda frame: frame._jdf.queryExecution().analyzed().toString().count("Join ")
+    assert joins(nodes) <= len(fanouts.levels) and joins(found) == 0
+    got = sorted((x.qid, r, c) for x in found.collect() for r in range(x.r1, min(x.r2, 19) + 1) for c in range(x.c1, min(x.c2, 19) + 1))
+    want = [(w.qid, r, c) for w in windows.collect() for r in range(w.r1, w.r2 + 1) for c in range(w.c1, w.c2 + 1) if w.vb <= (r * 20 + c) * 37 % 50 <= w.ve]
+    assert got == sorted(want)
