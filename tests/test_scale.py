@@ -2,9 +2,13 @@
 
 import os
 
+import numpy as np
+
 import __spark_entry__ as entry
 from extremagrid.plans import relational
 from extremagrid.plans.schedule import Fanouts
+from extremagrid.plans.workloads import points
+from extremagrid.sources.fields import raster
 
 SF = "/root/testdata/sf0.001"
 
@@ -43,3 +47,33 @@ def test_relational_search_ends_lineage(spark):
     got = sorted((x.qid, r, c) for x in found.collect() for r in range(x.r1, min(x.r2, 19) + 1) for c in range(x.c1, min(x.c2, 19) + 1))
     want = [(w.qid, r, c) for w in windows.collect() for r in range(w.r1, w.r2 + 1) for c in range(w.c1, w.c2 + 1) if w.vb <= (r * 20 + c) * 37 % 50 <= w.ve]
     assert got == sorted(want)
+
+
+def large_grid(spark, tmp_path):
+    """A folder with more parts than a side of 64 holds, and their prices in the padded side of 128."""
+    folder = linked(tmp_path, "part")
+    spark.range(4500).selectExpr("id as p_partkey", "900 + (id * 7919 % 1000) / 10 as p_retailprice").write.parquet(f"{folder}/part.parquet")
+    prices = np.zeros((128, 128), np.int64)
+    for k in range(4500):  # in rows of ceil(sqrt(4500)) cells
+        prices[k // 68, k % 68] = 9000 + k * 7919 % 1000
+    return folder, prices
+
+
+def present(block, level=0, parent=(0, 0)):
+    """(level, row, col, side, min, max, parent's min) of the nodes of one tree, row and col inside the block given first."""
+    low, high, half = int(block.min()), int(block.max()), len(block) // 2
+    yield level, 0, 0, len(block), low, high, parent[0]
+    if low < high:
+        for r, c in ((0, 0), (0, half), (half, 0), (half, half)):
+            for depth, i, j, *rest in present(block[r : r + half, c : c + half], level + 1, (low, high)):
+                yield depth, r + i, c + j, *rest
+
+
+def test_lookup_levels_of_one_tree(spark, tmp_path):
+    folder, prices = large_grid(spark, tmp_path)
+    deepest = np.zeros((128, 128), np.int64)
+    for level, r, c, side, *_ in present(prices):
+        deepest[r : r + side, c : c + side] = np.maximum(deepest[r : r + side, c : c + side], level)
+    asked = points(spark, raster(spark, folder, "price_grid_1"), 500).collect()
+    found = {x.qid: x.levels for x in entry.queries()["cell_lookup_levels"](spark, folder).collect()}
+    assert found == {x.qid: deepest[x.row, x.col] for x in asked} and max(found.values()) == 7
