@@ -77,3 +77,11 @@ def test_lookup_levels_of_one_tree(spark, tmp_path):
     asked = points(spark, raster(spark, folder, "price_grid_1"), 500).collect()
     found = {x.qid: x.levels for x in entry.queries()["cell_lookup_levels"](spark, folder).collect()}
     assert found == {x.qid: deepest[x.row, x.col] for x in asked} and max(found.values()) == 7
+
+
+def test_directory_of_one_tree(spark, tmp_path):
+    folder, prices = large_grid(spark, tmp_path)
+    n = sum(0 < level < 7 for level, *_ in present(prices))
+    words = -(-n // 256) * 8
+    found = {x.directory: x.bits for x in entry.queries()["directory_tradeoff"](spark, folder).collect()}
+    assert found == {"none": 0, "sparse": 32 * -(-words // 20), "dense": 96 * words // 8}
