@@ -5,6 +5,7 @@ import os
 import numpy as np
 
 import __spark_entry__ as entry
+from extremagrid.functions.splitcodes import SplitCodes
 from extremagrid.plans import relational
 from extremagrid.plans.schedule import Fanouts
 from extremagrid.plans.workloads import points
@@ -85,3 +86,11 @@ def test_directory_of_one_tree(spark, tmp_path):
     words = -(-n // 256) * 8
     found = {x.directory: x.bits for x in entry.queries()["directory_tradeoff"](spark, folder).collect()}
     assert found == {"none": 0, "sparse": 32 * -(-words // 20), "dense": 96 * words // 8}
+
+
+def test_min_bases_of_one_tree(spark, tmp_path):
+    folder, prices = large_grid(spark, tmp_path)
+    inner = [(low, high, least) for level, _, _, _, low, high, least in present(prices) if 0 < level < 7 and low < high]
+    gaps = {"parent": [low - least for low, _, least in inner], "own": [high - low for low, high, _ in inner], "own_minus_one": [high - low - 1 for low, high, _ in inner]}
+    found = {x.min_base: x.bits for x in entry.queries()["min_base_tradeoff"](spark, folder).collect()}
+    assert found == {base: SplitCodes(np.array(v)).bits() for base, v in gaps.items()}
